@@ -32,15 +32,21 @@ FUZZY_FROM = 5
 STEM = range(4, 9)
 
 
-def learn_terms(rows: list) -> dict[str, bool]:
-    """Terms of (id, text, label) rows; True marks a stem, which any ending may follow."""
+def count_terms(rows: list) -> tuple[dict[int, Counter], Counter]:
+    """Documents of each label that hold a word or a stem (ending in *), and rows by label, of (id, text, label) rows."""
     seen = {0: Counter(), 1: Counter()}
     for _, text, y in rows:
         words = set(WORD.findall(text.lower()))
-        seen[y].update(words | {w[:n] + "*" for w in words for n in STEM if len(w) >= n})
+        seen[y].update(words)
+        seen[y].update({w[:n] + "*" for w in words for n in STEM if len(w) >= n})
+    return seen, Counter(r[2] for r in rows)
+
+
+def learn_terms(seen: dict[int, Counter], rows: Counter) -> dict[str, bool]:
+    """Terms of counted rows; True marks a stem, which any ending may follow."""
     out: dict[str, bool] = {}
-    prior = max(1, sum(r[2] for r in rows)) / max(1, len(rows))
-    least = max(3, math.ceil(0.004 * sum(r[2] for r in rows)))
+    prior = max(1, rows[1]) / max(1, rows.total())
+    least = max(3, math.ceil(0.004 * rows[1]))
     good = [t for t, n in seen[1].items() if n >= least and (n + prior) / (n + seen[0][t] + 1) >= 0.7]
     for t in sorted(good, key=lambda t: (len(t.rstrip("*")), not t.endswith("*"), t)):
         stem = t.rstrip("*")
@@ -87,19 +93,53 @@ def match(word: str, trie: dict) -> int:
     return best
 
 
-def features(text: str, trie: dict, memo: dict) -> list[float]:
+class Matcher:
+    """``match`` behind an exact filter and a bounded memory of words.
+
+    A word is run through the automaton only where it is a term or begins with a stem, or where its length is within one of a
+    long enough term's and it begins with that term's first half or ends with its second (one edit leaves one of them as it
+    is); for all other words ``match`` is 0.
+    """
+
+    def __init__(self, terms: dict[str, bool]) -> None:
+        self.trie = build_trie(terms)
+        self.terms = set(terms)
+        self.stems = {t for t, stem in terms.items() if stem}
+        self.sizes = sorted({len(t) for t in self.stems})
+        self.halves: dict[int, tuple[set, set]] = {}
+        for t in terms:
+            if len(t) >= FUZZY_FROM:
+                first, second = self.halves.setdefault(len(t), (set(), set()))
+                first.add(t[: len(t) // 2])
+                second.add(t[len(t) // 2 :])
+        self.known: set = set()
+        self.hits: dict[str, int] = {}
+
+    def look(self, word: str) -> int:
+        near = word in self.terms or any(word[:n] in self.stems for n in self.sizes)
+        for size in range(len(word) - 1, len(word) + 2):
+            if not near and size in self.halves:
+                first, second = self.halves[size]
+                near = word[: size // 2] in first or word[size // 2 - size :] in second
+        return match(word, self.trie) if near else 0
+
+    def of(self, words: set) -> dict[str, int]:
+        if len(self.known) > 400_000:
+            self.known.clear()
+            self.hits.clear()
+        new = words - self.known
+        self.known |= new
+        for w in new:
+            if kind := self.look(w):
+                self.hits[w] = kind
+        return {w: self.hits[w] for w in self.hits.keys() & words}
+
+
+def features(text: str, lexicon: Matcher) -> list[float]:
     low = text.lower()
     words = WORD.findall(low)
     counts = [0, 0, 0, 0]
-    distinct = set(words)
-    if len(memo) > 400_000:
-        memo.clear()
-    hits = {}
-    for w in distinct:
-        if w not in memo:
-            memo[w] = match(w, trie)
-        if memo[w]:
-            hits[w] = memo[w]
+    hits = lexicon.of(set(words))
     if hits:
         for m in WORD.finditer(low):
             kind = hits.get(m.group())
@@ -117,12 +157,16 @@ def fit(rows: list) -> dict:
     y = np.array([r[2] for r in rows], float)
     if not len(rows) or y.min() == y.max():
         return {"terms": {}, "w": np.array([0.0] * 7 + [-30.0])}
-    half = np.arange(len(rows)) % 2
+    counted = [count_terms(rows[side::2]) for side in (0, 1)]
     x = np.zeros((len(rows), 8))
     for side in (0, 1):
-        trie, memo = build_trie(learn_terms([r for r, h in zip(rows, half) if h != side])), {}
-        for i in np.flatnonzero(half == side):
-            x[i] = features(rows[i][1], trie, memo)
+        lexicon = Matcher(learn_terms(*counted[1 - side]))
+        for i in range(side, len(rows), 2):
+            x[i] = features(rows[i][1], lexicon)
+    (seen, kinds), (more, others) = counted
+    for label in seen:
+        seen[label].update(more[label])
+    kinds.update(others)
     w = np.zeros(8)
     ridge = np.diag([1.0] * 7 + [1e-3]) * 0.5
     for _ in range(50):
@@ -131,17 +175,17 @@ def fit(rows: list) -> dict:
         w -= step
         if np.abs(step).max() < 1e-8:
             break
-    return {"terms": learn_terms(rows), "w": w}
+    return {"terms": learn_terms(seen, kinds), "w": w}
 
 
 def score(docs: DataFrame, model: dict) -> DataFrame:
-    trie, w = build_trie(model["terms"]), model["w"]
+    terms, w = model["terms"], model["w"]
 
     @F.pandas_udf("double")
     def rate(texts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        memo: dict = {}
+        lexicon = Matcher(terms)
         for part in texts:
-            x = np.array([features(t or "", trie, memo) for t in part]).reshape(-1, 8)
+            x = np.array([features(t or "", lexicon) for t in part]).reshape(-1, 8)
             yield pd.Series(1 / (1 + np.exp(-np.clip(x @ w, -30, 30))))
 
     return docs.withColumn("score", rate("text"))

@@ -139,3 +139,11 @@ def test_chat_round_trip(spark):
         assert (got[conv].loss_chars, got[conv].loss_sha256) == (len(loss), hashlib.sha256(loss.encode()).hexdigest())
     assert op10_chat.windows(df, 200, 120).where("conv_id = 4 and repeated > 0").count() > 0
     assert op10_chat.digests(op10_chat.windows(df.where("false"))).count() == 0
+
+
+def test_filter_before_the_automaton_changes_nothing():
+    rng = random.Random(5)
+    terms = {"".join(rng.choices("abc", k=n)): stem for n in (1, 4, 5, 6, 8) for stem in (True, False) for _ in range(2)}
+    lexicon, trie = op8_toxicity.Matcher(terms), op8_toxicity.build_trie(terms)
+    words = {"".join(rng.choices("abcd", k=rng.randint(1, 10))) for _ in range(4000)}
+    assert lexicon.of(words) == {w: k for w in words if (k := op8_toxicity.match(w, trie))}
