@@ -1,7 +1,8 @@
 """Toxicity from a learned lexicon, matched through Levenshtein automata over its trie.
 
 Terms are whole words and word stems whose documents are mostly labelled toxic. A word is matched by running the automaton of
-all strings within one edit of it over the trie; a hit is exact, or misspelled where term and word are long enough. A window of
+all strings within one edit of it over the trie; a hit is exact, or misspelled where term and word are long enough. A stem is
+matched, exactly or misspelled, as the beginning of a word. A window of
 ``CONTEXT`` characters on either side of a hit tells quotation (a quote mark before and after it) from abuse. A logistic model over
 hit counts and rates, fitted on features whose lexicon came from the other half of the rows, gives the score.
 
@@ -43,18 +44,36 @@ def count_terms(rows: list) -> tuple[dict[int, Counter], Counter]:
 
 
 def learn_terms(seen: dict[int, Counter], rows: Counter) -> dict[str, bool]:
-    """Terms of counted rows; True marks a stem, which any ending may follow."""
-    out: dict[str, bool] = {}
+    """Terms of counted rows; True marks those that any ending may follow.
+
+    Words stay beside stems. A stem that owes most of its documents to one word is only that word's beginning and no term; the
+    word itself may have endings unless clean documents hold too many of its longer forms.
+    """
     prior = max(1, rows[1]) / max(1, rows.total())
     least = max(3, math.ceil(0.004 * rows[1]))
-    good = [t for t, n in seen[1].items() if n >= least and (n + prior) / (n + seen[0][t] + 1) >= 0.7]
-    for t in sorted(good, key=lambda t: (len(t.rstrip("*")), not t.endswith("*"), t)):
+
+    def toxic(bad: int, clean: int) -> bool:
+        return bad >= least and (bad + prior) / (bad + clean + 1) >= 0.7
+
+    good = {t for t, n in seen[1].items() if toxic(n, seen[0][t])}
+    commonest: Counter = Counter()
+    longer = {0: Counter(), 1: Counter()}
+    for label in seen:
+        for w, n in seen[label].items():
+            if w.endswith("*"):
+                continue
+            for size in range(STEM.start, len(w) + 1):
+                if w[:size] in good:
+                    longer[label][w[:size]] += n
+                if label and size in STEM and w[:size] + "*" in good:
+                    commonest[w[:size]] = max(commonest[w[:size]], n)
+    out = {}
+    for t in sorted(good, key=lambda t: (len(t.rstrip("*")), t.endswith("*"), t)):
         stem = t.rstrip("*")
-        if any(out.get(stem[:n]) for n in STEM if n < len(stem)) or stem in out:
-            continue
-        if t.endswith("*") and seen[1][stem] >= 0.8 * seen[1][t]:
-            continue  # a word, not a stem
-        out[stem] = t.endswith("*")
+        if not t.endswith("*"):
+            out[t] = len(t) >= STEM.start and toxic(longer[1][t], longer[0][t])
+        elif 2 * commonest[stem] <= seen[1][t]:
+            out[stem] = True
     return out
 
 
@@ -82,7 +101,7 @@ def match(word: str, trie: dict) -> int:
                 size, stem = below
                 if same >> n & 1 or stem and same:
                     return 2
-                if size >= FUZZY_FROM and n >= FUZZY_FROM - 1 and edit >> n & 1:
+                if size >= FUZZY_FROM and n >= FUZZY_FROM - 1 and (edit >> n & 1 or stem and edit):
                     best = 1
                 continue
             m = masks.get(c, 0)
@@ -96,9 +115,9 @@ def match(word: str, trie: dict) -> int:
 class Matcher:
     """``match`` behind an exact filter and a bounded memory of words.
 
-    A word is run through the automaton only where it is a term or begins with a stem, or where its length is within one of a
-    long enough term's and it begins with that term's first half or ends with its second (one edit leaves one of them as it
-    is); for all other words ``match`` is 0.
+    A word is run through the automaton only where it is a term or begins with a stem, or where it begins with a long enough
+    term's first half or holds its second at most one place off (one edit leaves one of them as it is), its length being within
+    one of the term's or, for a stem, any greater one; for all other words ``match`` is 0.
     """
 
     def __init__(self, terms: dict[str, bool]) -> None:
@@ -117,10 +136,12 @@ class Matcher:
 
     def look(self, word: str) -> int:
         near = word in self.terms or any(word[:n] in self.stems for n in self.sizes)
-        for size in range(len(word) - 1, len(word) + 2):
-            if not near and size in self.halves:
-                first, second = self.halves[size]
-                near = word[: size // 2] in first or word[size // 2 - size :] in second
+        for size, (first, second) in () if near else self.halves.items():
+            if size <= len(word) + 1:
+                h = size // 2
+                near = word[:h] in first or any(word[h + d : size + d] in second for d in (-1, 0, 1))
+                if near:
+                    break
         return match(word, self.trie) if near else 0
 
     def of(self, words: set) -> dict[str, int]:

@@ -147,3 +147,21 @@ def test_filter_before_the_automaton_changes_nothing():
     lexicon, trie = op8_toxicity.Matcher(terms), op8_toxicity.build_trie(terms)
     words = {"".join(rng.choices("abcd", k=rng.randint(1, 10))) for _ in range(4000)}
     assert lexicon.of(words) == {w: k for w in words if (k := op8_toxicity.match(w, trie))}
+
+
+def test_misspelled_learned_terms():
+    """Terms as learn_terms gives them: words keep their letters, a word's own beginning is no stem, any one edit is found."""
+    bad = ["moron", "stupid", "pathetic", "worthless"]
+    rows = [(i, f"xx{i % 7}a some clean words {bad[i % 4] if i % 2 else 'here'} morning stupor", i % 2) for i in range(1, 400)]
+    rows += [(1000 + i, f"grumbl{end} clean", 1) for i in range(12) for end in ("ing", "ed", "er")]
+    terms = op8_toxicity.learn_terms(*op8_toxicity.count_terms(rows))
+    lexicon = op8_toxicity.Matcher(terms)
+    assert "moro" not in terms and "stup" not in terms and terms["grumbl"]
+    for w in {bad[i % 4] for i in range(1, 400, 2)}:
+        assert lexicon.look(w) == 2 and lexicon.look(w + "ish") == 2
+        for i in range(len(w)):
+            for typo in (w[:i] + w[i + 1 :], w[:i] + "q" + w[i + 1 :], w[:i] + "q" + w[i:]):
+                assert lexicon.look(typo) > 0, typo
+                assert lexicon.look(typo + "ish") > 0, typo
+    assert lexicon.look("grmblish") == 1
+    assert all(lexicon.look(w) == 0 for w in ("morning", "stupor", "clean", "words"))
