@@ -165,3 +165,33 @@ def test_misspelled_learned_terms():
                 assert lexicon.look(typo + "ish") > 0, typo
     assert lexicon.look("grmblish") == 1
     assert all(lexicon.look(w) == 0 for w in ("morning", "stupor", "clean", "words"))
+
+
+def test_passages_of_chains(spark):
+    """Agreement is not transitive: y meets x though x agrees with the smallest id and y does not."""
+    rng = random.Random(11)
+    text = lambda n: ["".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(n)]
+    for n, spots in ((55, (20, 40)), (100, ())):
+        docs, want = [], set()
+        for base in range(0, 240, 3):
+            words = text(n)
+            if spots:
+                x = words[:20] + ["changed"] + words[21:]
+                y = x[:40] + ["altered"] + x[41:]
+                group = [words, x, y]
+            else:
+                group = [words[:55], words, words[44:]]
+            docs += [(base + i, " ".join(w)) for i, w in enumerate(group)]
+            keys = [{(f, int(h[c])) for f in range(op5_passages.HASHES) for h in [_hashes(w, f)] for _, c, _ in op5_passages.compact_windows(h)} for w in group]
+            for i, j in ((0, 1), (1, 2)):
+                if keys[i] & keys[j]:
+                    want |= {(base + i, base + j), (base + j, base + i)}
+        out = op5_passages.repeated_passages(spark.createDataFrame(docs, "doc_id long, text string"))
+        found = {(r.doc_id, r.other_id) for r in out.collect()}
+        assert want <= found
+        assert len(want) > 200
+
+
+def _hashes(words, f):
+    s = op5_passages._shingles(op5_passages.word_hashes(" ".join(words), {}))
+    return op5_passages._mix(s ^ (np.array([f + 1], np.uint64) * op5_passages.MULT))
