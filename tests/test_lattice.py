@@ -63,3 +63,22 @@ def test_imports_without_llm():
     import __spark_entry__
 
     assert set(workloads.QUERIES) <= set(__spark_entry__.queries())
+
+
+def test_all_part_supplier_edges(spark):
+    """Every lineitem row is an edge; union-find over the rows gives the components."""
+    sf = SF.replace("0.01", "0.001")
+    rows = duckdb.sql(f"select distinct 2 * l_partkey, 2 * l_suppkey + 1 from '{sf}/lineitem.parquet' where l_partkey is not null and l_suppkey is not null").fetchall()
+    root = {}
+
+    def top(x):
+        while root.setdefault(x, x) != x:
+            x = root[x]
+        return x
+
+    for a, b in rows:
+        a, b = top(a), top(b)
+        root[max(a, b)] = min(a, b)
+    got = {r.id: r.component for r in workloads.QUERIES["components_part_supplier"](spark, sf).collect()}
+    assert got == {x: top(x) for x in root}
+    assert len(got) > len(workloads.QUERIES["components_lineitem"](spark, sf).collect())
