@@ -2,10 +2,11 @@
 
 A turn is written as ``<|turn|>role\\ntext<|end|>``; inside roles and texts a backslash becomes two and ``<|`` becomes ``<\\|``, so that
 no control string can occur there, and reading turns it back. Turns are taken in order while the prefix sum of
-their tokens stays within the budget; a turn is never cut, one above the budget has a window of its own. Later windows start
-with the system turn and with the last turns that fit the history limit; such repeated turns are outside the loss mask, so
-each assistant text is a target once. Rows of a conversation stream through one task in order (turn, role, text) with one
-window in memory. Null text and role count as empty, a null turn comes first, null ids form one conversation.
+their tokens, repeated ones included, stays within the budget; a turn is never cut, one that does not fit has a window of its own.
+Windows after the first system turn start with it, whatever its length and place, and then hold the last turns that fit the
+history limit and the budget; such repeated turns are outside the loss mask, so each assistant text is a target once. Rows of a
+conversation stream through one task in order (turn, role, text) with one window in memory. Null text and role count as empty,
+a null turn comes first, null ids form one conversation.
 """
 
 from __future__ import annotations
@@ -71,24 +72,28 @@ def _format(budget: int, history: int):
         for part in parts:
             for conv, role, text in zip(part["conv_id"].array, part["role"], part["text"]):
                 conv = None if pd.isna(conv) else int(conv)
-                role, text = role or "", text or ""
-                n = turn_tokens(text)
+                turn = (role or "", text or "")
+                n = turn_tokens(turn[1])
                 if len(now) == 1 or now[0] != conv:
                     if len(now) > 1:
                         flush()
-                    now[:] = [conv, [], 0, 0, (role, text) if role == "system" and n <= budget // 4 else None, 0]
+                    now[:] = [conv, [], 0, 0, None, 0]
                 elif now[3] + n > budget and len(now[1]) > now[2]:
                     flush()
-                    keep, used = [], 0
+                    turns = [now[4]] if now[4] else []
+                    keep, used, room = [], 0, budget - n - sum(turn_tokens(t[1]) for t in turns)
                     for t in reversed(now[1][now[2] :]):
+                        if t is now[4]:
+                            continue
                         used += turn_tokens(t[1])
-                        if used > history or used + n > budget:
+                        if used > history or used > room:
                             break
                         keep.append(t)
-                    turns = ([now[4]] if now[4] else []) + [t for t in keep[::-1] if t is not now[4]]
+                    turns += keep[::-1]
                     now[1:4] = [turns, len(turns), sum(turn_tokens(t[1]) for t in turns)]
                     now[5] += 1
-                turn = now[4] if now[4] and not now[1] and now[5] == 0 else (role, text)
+                if turn[0] == "system" and now[4] is None:
+                    now[4] = turn
                 now[1].append(turn)
                 now[3] += n
             if out:

@@ -195,3 +195,23 @@ def test_passages_of_chains(spark):
 def _hashes(words, f):
     s = op5_passages._shingles(op5_passages.word_hashes(" ".join(words), {}))
     return op5_passages._mix(s ^ (np.array([f + 1], np.uint64) * op5_passages.MULT))
+
+
+def test_long_system_turn_in_every_window(spark):
+    system = "rule " * 400
+    rows = [(1, None, "user", "before"), (1, 0, "system", system), *[(1, t, ["assistant", "user"][t % 2], f"t{t} " * 90) for t in range(1, 30)], (1, 30, "user", "x" * 3000), (1, 31, "assistant", "end"),
+            (2, 0, "system", "s" * 9000), *[(2, t, ["assistant", "user"][t % 2], f"u{t} " * 60) for t in range(1, 6)],
+            (3, 0, "system", "s" * 900), *[(3, t, ["assistant", "user"][t % 2], f"v{t} " * 60) for t in range(1, 40)]]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    out = op10_chat.windows(df).collect()
+    texts = {1: system, 2: "s" * 9000, 3: "s" * 900}
+    fresh = {1: [], 2: [], 3: []}
+    for r in sorted(out, key=lambda r: (r.conv_id, r.window)):
+        turns = [t[:2] for t in op10_chat.read_turns(r.formatted)]
+        fresh[r.conv_id] += turns[r.repeated :]
+        assert turns.count(("system", texts[r.conv_id])) == 1
+        assert r.window == 0 or turns[0] == ("system", texts[r.conv_id])
+        used = sum(op10_chat.turn_tokens(t) for _, t in turns)
+        assert used <= op10_chat.BUDGET or len(turns) == r.repeated + 1 and r.repeated <= 1
+    for conv, turns in fresh.items():
+        assert turns == [(role, text) for c, _, role, text in rows if c == conv]
