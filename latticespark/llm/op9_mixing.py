@@ -47,13 +47,22 @@ def repeats(counts: list[int], a: float) -> list[float]:
 
 
 def bisect_exponent(counts: list[int], target_entropy: float | None = None, repeat_limit: float | None = None) -> float:
-    """The smallest exponent in [0, 1] that keeps the repetition limit, or the one whose entropy is the target's."""
+    """The smallest exponent in [0, 1] that keeps the repetition limit, or the one from 0 up whose entropy is the target's.
+
+    Entropy falls from log(sources) at 0 towards log(sources of the largest count); a target outside is an error.
+    """
     if (target_entropy is None) == (repeat_limit is None):
         raise ValueError("give a target entropy or a repetition limit")
-    fits = (lambda a: max(repeats(counts, a)) <= repeat_limit) if target_entropy is None else (lambda a: entropy(weights(counts, a)) <= target_entropy)
+    fits = (lambda a: max(repeats(counts, a)) <= repeat_limit) if target_entropy is None else (lambda a: entropy(weights(counts, a)) <= target_entropy + 1e-12)
+    if target_entropy is not None:
+        most, least = math.log(len(counts)), math.log(counts.count(max(counts)))
+        if target_entropy > most + 1e-9 or target_entropy < least - 1e-9 or target_entropy <= least and least < most:
+            raise ValueError(f"no exponent gives entropy {target_entropy}: it lies above {least} and up to {most}")
     if fits(0.0):
         return 0.0
     lo, hi = 0.0, 1.0
+    while target_entropy is not None and not fits(hi):
+        lo, hi = hi, 2 * hi
     for _ in range(60):
         mid = (lo + hi) / 2
         lo, hi = (lo, mid) if fits(mid) else (mid, hi)

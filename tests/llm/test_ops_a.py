@@ -127,3 +127,17 @@ def test_mixing_meets_the_budget(spark):
     base = rows.assign(t=[1 + i % 7 for i in range(6000)]).groupby("source").t.sum()
     ratio = (got / base).to_dict()
     assert ratio["hot"] == 1 and abs(max(ratio.values()) - 1.5) < 0.02
+
+
+def test_entropy_targets_outside_the_token_shares():
+    counts = [10, 20, 70]
+    for target in (0.01, 0.3, 0.7, 1.0):
+        a = op9_mixing.bisect_exponent(counts, target_entropy=target)
+        assert abs(op9_mixing.entropy(op9_mixing.weights(counts, a)) - target) < 1e-6
+    assert op9_mixing.bisect_exponent(counts, target_entropy=0.3) > 1
+    for bad in (1.2, 0.0, -1.0):
+        with pytest.raises(ValueError):
+            op9_mixing.bisect_exponent(counts, target_entropy=bad)
+    with pytest.raises(ValueError):
+        op9_mixing.bisect_exponent([50, 50, 10], target_entropy=0.5)
+    assert op9_mixing.bisect_exponent([5, 5], target_entropy=op9_mixing.entropy([0.5, 0.5])) == 0.0
