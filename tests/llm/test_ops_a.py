@@ -2,12 +2,16 @@
 
 import base64
 import hashlib
+import random
 import struct
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 import pytest
 
-from latticespark.llm import op1_quality, op2_exact_dedup, op6_bpe, op7_minhash, op9_mixing
+from latticespark.llm import op1_quality, op2_exact_dedup, op6_bpe, op7_minhash, op9_mixing, shingles
+from latticespark.llm.shingles import words_of
 
 SF = "/root/testdata/sf0.01"
 ODD = "doc_id long, text string, lang string, source string, n_chars long, key long, hub long, bucket long"
@@ -24,7 +28,7 @@ def brute_components(docs):
     """Smallest reachable id of each document, every pair of documents that share a shingle being compared."""
     sets, by, parent = {}, {}, {}
     for i, t in zip(docs.doc_id, docs.text):
-        w = op7_minhash.words_of(t)
+        w = words_of(t)
         k = min(5, len(w))
         sets[i] = {tuple(w[j : j + k]) for j in range(len(w) - k + 1)} if w else set()
         parent[i] = i
@@ -141,3 +145,51 @@ def test_entropy_targets_outside_the_token_shares():
     with pytest.raises(ValueError):
         op9_mixing.bisect_exponent([50, 50, 10], target_entropy=0.5)
     assert op9_mixing.bisect_exponent([5, 5], target_entropy=op9_mixing.entropy([0.5, 0.5])) == 0.0
+
+
+def test_batch_words_equal_plain_words():
+    texts = ["A b\tCé", None, "", " \x0b\r\n", "one", "  lead and trail  ", "Äx 你好　wide", "x" * 9000 + " y", "a b c d e f", "b a"]
+    data, offsets = shingles.buffers(pa.array(texts).slice(0))
+    h, first = shingles.word_hashes(data, offsets)
+    seen = {}
+    for i, t in enumerate(texts):
+        own = words_of(t)
+        assert first[i + 1] - first[i] == len(own)
+        for w, x in zip(own, h[first[i] : first[i + 1]].tolist()):
+            assert seen.setdefault(w, x) == x
+    assert len(set(seen.values())) == len(seen)
+    s, begin = shingles.shingle_hashes(h, first)
+    want = [max(len(words_of(t)) - 4, min(len(words_of(t)), 1)) for t in texts]
+    assert np.diff(begin).tolist() == want and len(set(s.tolist())) == len(s)
+
+
+def test_tiled_groups_keep_all_links(spark, monkeypatch):
+    """One large group of near copies, all of it in tiles of a few members, against all pairs."""
+    rng = random.Random(4)
+    base = [f"w{rng.randrange(5000)}" for _ in range(120)]
+    texts = []
+    for i in range(160):
+        own = list(base)
+        for _ in range(rng.randrange(14)):
+            own[rng.randrange(120)] = f"z{rng.randrange(90000)}"
+        texts.append(" ".join(own + [f"q{i}"]))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    monkeypatch.setattr(op7_minhash, "KEY_TILE", 20)
+    monkeypatch.setattr(op7_minhash, "SET_TILE", 2000)
+    out = {r.doc_id: r.component_id for r in op7_minhash.near_duplicates(docs).collect()}
+    sets = [{tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for t in texts]
+    up = list(range(160))
+    for i in range(160):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if 100 * both >= 75 * (len(sets[i]) + len(sets[j]) - both):
+                a, b = up[i], up[j]
+                up = [min(a, b) if x in (a, b) else x for x in up]
+    assert len(set(up)) > 3 and [out[i] for i in range(160)] == up
+
+
+def test_rows_that_share_an_id_keep_their_own_text(spark):
+    long = " ".join(f"w{i}" for i in range(30))
+    docs = spark.createDataFrame([(3, long, "x"), (5, "only here " + long[::-1], "y"), (5, long, "z")], "doc_id long, text string, mark string")
+    kept = op7_minhash.stage(spark, docs, "").collect()
+    assert sorted((r.doc_id, r.mark) for r in kept) == [(3, "x"), (5, "y")]
