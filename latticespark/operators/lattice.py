@@ -43,11 +43,11 @@ class LatticeSpec:
         n, s = self.extents[axis - 1], self.stride(axis)
         return F.col(site) + F.when(self.coord(axis, site) == n - 1, -(n - 1) * s).otherwise(s)
 
-    def block(self, shape: tuple[int, ...]) -> Column:
+    def block(self, shape: tuple[int, ...], site: str = "site_id") -> Column:
         """Row-major number of the block of ``shape`` (fastest axis first) that holds a site; edge blocks may be ragged."""
         out, width = F.lit(0).cast("long"), 1
         for a, b in enumerate(shape, 1):
-            out = out + F.floor(self.coord(a) / b) * width
+            out = out + F.floor(self.coord(a, site) / b) * width
             width *= -(-self.extents[a - 1] // b)
         return out
 
