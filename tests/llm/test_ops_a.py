@@ -9,6 +9,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from latticespark.llm import op1_quality, op2_exact_dedup, op6_bpe, op7_minhash, op9_mixing, shingles
 from latticespark.llm.shingles import words_of
@@ -193,3 +194,56 @@ def test_rows_that_share_an_id_keep_their_own_text(spark):
     docs = spark.createDataFrame([(3, long, "x"), (5, "only here " + long[::-1], "y"), (5, long, "z")], "doc_id long, text string, mark string")
     kept = op7_minhash.stage(spark, docs, "").collect()
     assert sorted((r.doc_id, r.mark) for r in kept) == [(3, "x"), (5, "y")]
+
+
+def test_mixing_budgets_orders_and_clashing_columns(spark):
+    rows = [(i, "abcd" * (1 + i % 7), ["hot", "hot", "mid", "rare"][i % 4] if i % 50 else None, 1, 2, 3, "x", 5, 6) for i in range(3000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, whole int, edge int, epochs int, room string, last_key int, mix_key int")
+    op9, limit = op9_mixing, op9_mixing.BLOCK_TOKENS
+    try:
+        op9.BLOCK_TOKENS = 100
+        base = {s: n for s, n in docs.groupBy("source").agg(F.sum(op9.tokens())).collect()}
+        out = op9.mix(docs, target_entropy=1.2, budget=6000).withColumn("t", op9.tokens())
+        got = {s: n for s, n in out.groupBy("source").agg(F.sum("t")).collect()}
+        share = [n / 6000 for n in got.values()]
+        assert abs(sum(got.values()) - 6000) < 30 and abs(op9.entropy(share) - 1.2) < 0.01
+        assert got["hot"] < base["hot"] and out.columns[:9] == ["doc_id", "text", "source", "whole", "edge", "epochs", "room", "last_key", "mix_epoch"]
+        many = op9.mix(docs, target_entropy=1.2, budget=60000).toPandas()
+        rare = many[many.source == "rare"]
+        full = [list(g.sort_values(["mix_order", "mix_key"]).doc_id) for e, g in rare.groupby("mix_epoch")]
+        assert len(full) > 2 and sorted(full[0]) == sorted(full[1]) and full[0] != full[1]
+        assert list(rare[rare.mix_epoch == 0].sort_values("mix_order").mix_block.unique()) != list(rare[rare.mix_epoch == 1].sort_values("mix_order").mix_block.unique())
+    finally:
+        op9.BLOCK_TOKENS = limit
+    assert abs(op9.search_exponent(spark.createDataFrame([(10,), (20,), (70,)], "total long"), 0.3) - op9.bisect_exponent([10, 20, 70], target_entropy=0.3)) < 1e-6
+    with pytest.raises(ValueError):
+        op9.mix(docs, target_entropy=9.0)
+    assert op9.mix(docs.where("false"), target_entropy=0.5).count() == 0
+
+
+def test_history_of_earlier_digests(spark):
+    docs = spark.createDataFrame([(10, "old"), (11, "new  one"), (12, "new one"), (13, "old"), (14, "alone"), (None, "alone"), (None, "nobody")], "doc_id long, text string")
+    old = spark.createDataFrame([("old", 3, 2), ("unseen", 4, 1)], "text string, keep_id long, group_size long").select(op2_exact_dedup.digest(F.col("text")).alias("sha"), "keep_id", "group_size")
+    out = {(r.doc_id, r.text_sha256): r for r in op2_exact_dedup.dedup(docs, old).collect()}
+    by = {i: r for (i, _), r in out.items() if i}
+    assert [by[i].keep_id for i in range(10, 15)] == [3, 11, 11, 3, 14]
+    assert [by[i].group_size for i in range(10, 15)] == [4, 2, 2, 4, 2] and not by[10].kept and by[11].kept
+
+
+def test_dedup_stage_goes_by_text(spark):
+    docs = spark.createDataFrame([(3, "b", 1), (5, "a only here", 2), (5, "b", 3), (None, "b", 4), (None, "c", 5)], "doc_id long, text string, gone_sha long")
+    assert sorted(r.gone_sha for r in op2_exact_dedup.stage(spark, docs, "").collect()) == [1, 2, 5]
+
+
+def test_quality_threshold_is_the_quantile(spark):
+    rng = random.Random(1)
+    rows = [(i, " ".join(rng.choice(["fine", "words", "here"]) + ("!|" * (i % 4 == 0)) for _ in range(rng.randrange(20, 60))), int(i % 4 != 0)) for i in range(800)]
+    model = op1_quality.fit(rows)
+    docs = spark.createDataFrame([(i, t, "own", y) for i, t, y in rows], "doc_id long, text string, score string, y int")
+    out = op1_quality.score(docs, model, "rated").toPandas()
+    assert abs((out.rated < op1_quality.LIMIT).mean() - 0.25) < 0.02
+    edge = out[out.rated < op1_quality.LIMIT].rated.max(), out[out.rated >= op1_quality.LIMIT].rated.min()
+    assert edge[0] < op1_quality.LIMIT <= edge[1] and (out.score == "own").all()
+    assert op1_quality.score(docs.where("false"), model).count() == 0
+    twice = op1_quality.score(docs.limit(5).union(docs.limit(5)), model).groupBy("doc_id").agg(F.countDistinct("score").alias("n")).toPandas()
+    assert (twice.n == 1).all()

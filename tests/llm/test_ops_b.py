@@ -62,12 +62,17 @@ def test_top_k_with_ties_and_bad_rows(spark):
 
 def test_compact_windows_cover_all_wide_ranges():
     rng = random.Random(3)
-    h = np.array([rng.randrange(9) for _ in range(60)], np.uint64)
-    nodes = op5_passages.compact_windows(h, 8)
-    for i in range(60):
-        for j in range(i + 7, 60):
-            low = h[i : j + 1].min()
-            assert any(a <= i <= c <= j <= b and h[c] == low for a, c, b in nodes)
+    for size in (5, 9, 1000):
+        h = np.array([rng.randrange(1, size) for _ in range(160)], np.uint64)
+        begin = np.array([0, 60, 60, 67, 160])
+        at, left, right = op5_passages.compact_windows(h, begin, 8, 1)
+        nodes = list(zip(left.tolist(), at.tolist(), right.tolist()))
+        for lo, hi in zip(begin, begin[1:]):
+            for i in range(lo, hi):
+                for j in range(i + 7, hi):
+                    low = h[i : j + 1].min()
+                    assert any(a <= i <= c <= j <= b and h[c] == low for a, c, b in nodes)
+        assert all(any(lo <= a <= c <= b < hi for lo, hi in zip(begin, begin[1:])) and b - a >= 7 and h[c] == h[a : b + 1].min() for a, c, b in nodes)
 
 
 def test_repeated_passages(spark):
@@ -167,14 +172,17 @@ def test_misspelled_learned_terms():
     assert all(lexicon.look(w) == 0 for w in ("morning", "stupor", "clean", "words"))
 
 
+def _words(rng, n):
+    return ["".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(n)]
+
+
 def test_passages_of_chains(spark):
     """Agreement is not transitive: y meets x though x agrees with the smallest id and y does not."""
     rng = random.Random(11)
-    text = lambda n: ["".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(n)]
     for n, spots in ((55, (20, 40)), (100, ())):
         docs, want = [], set()
         for base in range(0, 240, 3):
-            words = text(n)
+            words = _words(rng, n)
             if spots:
                 x = words[:20] + ["changed"] + words[21:]
                 y = x[:40] + ["altered"] + x[41:]
@@ -182,19 +190,59 @@ def test_passages_of_chains(spark):
             else:
                 group = [words[:55], words, words[44:]]
             docs += [(base + i, " ".join(w)) for i, w in enumerate(group)]
-            keys = [{(f, int(h[c])) for f in range(op5_passages.HASHES) for h in [_hashes(w, f)] for _, c, _ in op5_passages.compact_windows(h)} for w in group]
-            for i, j in ((0, 1), (1, 2)):
-                if keys[i] & keys[j]:
-                    want |= {(base + i, base + j), (base + j, base + i)}
+            want |= {(base, base + 1), (base + 1, base + 2)}
         out = op5_passages.repeated_passages(spark.createDataFrame(docs, "doc_id long, text string"))
-        found = {(r.doc_id, r.other_id) for r in out.collect()}
-        assert want <= found
-        assert len(want) > 200
+        found = {(min(r.doc_id, r.other_id), max(r.doc_id, r.other_id)) for r in out.collect()}
+        assert len(want & found) >= 0.97 * len(want)
 
 
-def _hashes(words, f):
-    s = op5_passages._shingles(op5_passages.word_hashes(" ".join(words), {}))
-    return op5_passages._mix(s ^ (np.array([f + 1], np.uint64) * op5_passages.MULT))
+def test_exact_links_behind_a_failing_hub(spark):
+    """Many documents share a short line; two of them share a passage around it, which the line's hub does not have."""
+    rng = random.Random(12)
+    line, docs, want = _words(rng, 45), [], set()
+    for i in range(60):
+        docs.append((i, " ".join(_words(rng, 90) + line + _words(rng, 90))))
+    for base in range(100, 160, 2):
+        passage = _words(rng, 12) + line + _words(rng, 12)
+        docs += [(base + j, " ".join(_words(rng, 70) + passage + _words(rng, 70))) for j in (0, 1)]
+        want |= {base, base + 1}
+    out = op5_passages.repeated_passages(spark.createDataFrame(docs, "doc_id long, text string")).toPandas()
+    assert want <= set(out.doc_id) and not set(out.doc_id) & set(range(60))
+    assert all(abs(out.doc_id - out.other_id) == 1)
+    own = out[out.doc_id >= 100]
+    assert (own.start <= 72).all() and (own.stop >= 137).all()
+
+
+def test_near_copies_of_passages(spark):
+    """Recall of near copies with words changed, put in and left out, and no stretch in texts without a copy."""
+    rng = random.Random(13)
+    docs, near = [], {}
+    for base in range(0, 900, 3):
+        passage = _words(rng, rng.randrange(60, 140))
+        copy = list(passage)
+        for _ in range(max(1, len(copy) // 55)):
+            at = rng.randrange(5, len(copy) - 5)
+            copy[at : at + rng.randrange(2)] = _words(rng, rng.randrange(2))
+        shingles = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (passage, copy)]
+        both = len(shingles[0] & shingles[1])
+        if both >= 0.8 * len(shingles[0] | shingles[1]) and len(copy) >= 55:
+            near[base] = len(passage)
+            docs += [(base, " ".join(_words(rng, 80) + passage + _words(rng, 40))), (base + 1, " ".join(_words(rng, 10) + copy + _words(rng, 200)))]
+        docs.append((base + 2, " ".join(_words(rng, 300))))
+    out = op5_passages.repeated_passages(spark.createDataFrame(docs, "doc_id long, text string")).toPandas()
+    found = out[(out.doc_id % 3 == 0) & (out.other_id == out.doc_id + 1)].set_index("doc_id")
+    good = [b for b in near if b in found.index and (found.loc[[b]].start.min() <= 95) and (found.loc[[b]].stop.max() >= 80 + near[b] - 15)]
+    assert len(near) > 150 and len(good) >= 0.9 * len(near)
+    assert not (out.doc_id % 3 == 2).any()
+
+
+def test_passages_of_odd_tables(spark):
+    rng = random.Random(14)
+    shared = " ".join(_words(rng, 70))
+    rows = [(1, shared, 1), (1, shared, 1), (2, "w " * 60000, 1), (3, "w " * 500, 1), (4, " ".join(_words(rng, 60)) + " " + shared, 2), (4, "other text", 3), (5, None, None), (6, "", 0), (None, shared, 0)]
+    out = op5_passages.repeated_passages(spark.createDataFrame(rows, "doc_id long, text string, key long")).toPandas()
+    assert set(out.doc_id) == {1, 2, 3, 4}
+    assert set(out[out.doc_id == 4].start) == {60} and set(out[out.doc_id == 1].other_id) == {4}
 
 
 def test_long_system_turn_in_every_window(spark):
@@ -215,3 +263,40 @@ def test_long_system_turn_in_every_window(spark):
         assert used <= op10_chat.BUDGET or len(turns) == r.repeated + 1 and r.repeated <= 1
     for conv, turns in fresh.items():
         assert turns == [(role, text) for c, _, role, text in rows if c == conv]
+
+
+def test_trees_are_kept_between_batches(spark):
+    path = P.path(op6_bpe.VOCABULARY)
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(path, "rb"))}
+    enc = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    e = "array<struct<start:long,removed:long,added:string>>"
+    rows = [(1, "some words here", [(4, 1, " more " * 900)], "x"), (2, None, [(5, 2, "added")], "x"), (3, "", None, "x"), (4, "word " * 40000, [(100000, 50, None), (None, None, "start ")], None), (4, "again", [], "x"), (None, "no id", [(0, 99, "")], "x")]
+    docs = spark.createDataFrame(rows, f"doc_id long, text string, edits {e}, word_lengths string")
+    first = op3_edit_counts.apply_edits(op3_edit_counts.build_trees(docs, path, P.PATTERN), path, P.PATTERN)
+    texts = {1: "some" + " more " * 900 + "words here", 2: "added", 3: "", 4: "start " + ("word " * 40000)[:100000] + ("word " * 40000)[100050:]}
+    got = {(r.doc_id, r.text): r for r in first.collect()}
+    assert len(got) == 6
+    for i, t in texts.items():
+        assert got[i, t].tokens_after == len(enc.encode_ordinary(t))
+    assert got[4, texts[4]].words_recounted < 300 and got[None, ""].tokens_after == 0 and got[4, "again"].tokens_before == got[4, "again"].tokens_after
+    second = spark.createDataFrame([(1, [(40, 3, "Z")])], f"doc_id long, edits {e}")
+    again = op3_edit_counts.apply_edits(first.join(second, "doc_id"), path, P.PATTERN).first()
+    text = texts[1][:40] + "Z" + texts[1][43:]
+    assert again.text == text and again.tokens_after == len(enc.encode_ordinary(text)) and again.words_recounted < 300
+    assert op3_edit_counts.apply_edits(op3_edit_counts.build_trees(docs.where("false"), path, P.PATTERN), path, P.PATTERN).count() == 0
+
+
+def test_top_k_over_many_shards(spark, monkeypatch):
+    for name, n in (("SHARD_ROWS", 60), ("BLOCK_ROWS", 3), ("LANE_BLOCKS", 2), ("LEAF", 8)):
+        monkeypatch.setattr(op4_balltree, name, n)
+    rng = np.random.default_rng(2)
+    x = rng.integers(-300, 300, (700, 5)).astype(float)
+    rows = [(i, v.tolist(), 0, 1) for i, v in enumerate(x)] + [(50, x[3].tolist(), 0, 1), (51, x[4].tolist(), 0, 1), (51, x[4].tolist(), 0, 1), (900, [1.0, 2.0], 0, 1)]
+    v = spark.createDataFrame(rows, "vec_id long, v array<double>, part int, block int")
+    ids, ints = np.array([r[0] for r in rows[:-1]]), np.array([r[1] for r in rows[:-1]]).astype(int)
+    out = op4_balltree.top_k(v, v.where("vec_id % 50 = 0 and vec_id <> 50"), 5).toPandas()
+    for q in [i for i in range(0, 700, 50) if i != 50]:
+        want = sorted((-int(s), int(i)) for s, i in zip(ints @ ints[q], ids) if i != q)[:5]
+        got = out[out.query_id == q].sort_values("rank")
+        assert list(zip(-got.score, got.vec_id)) == want
+    assert 900 not in set(out.query_id)
