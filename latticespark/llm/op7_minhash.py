@@ -29,6 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType, IntegerType
 
+from latticespark.functions.arrow import whole_groups
 from latticespark.llm.common import table
 from latticespark.llm.shingles import MULT, mix, pieces, shingle_hashes
 from latticespark.operators.components import components
@@ -171,25 +172,6 @@ def tiles(rows: DataFrame, by: str, lead: Column, weight: Column, width: int) ->
     return met.withColumns({"tile": tile, "inner": F.col("block") == F.col("met")}).drop("is_lead", "n_other", "n_lead", "met")
 
 
-def whole_groups(parts: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:
-    """Runs of whole groups of a stream sorted by ``key``; what is held at once is a batch and the group at its end."""
-    held: list = []
-    for part in parts:
-        if not part.num_rows:
-            continue
-        part = pa.Table.from_batches([part])
-        k = part.column(key).to_numpy()
-        at = int(np.searchsorted(k, k[-1]))  # ascending, so the last group starts here
-        if at or held and held[0].column(key)[0].as_py() != k[0]:
-            whole = pa.concat_tables([*held, part.slice(0, at)])
-            held = []
-            if whole.num_rows:
-                yield whole
-        held.append(part.slice(at))
-    if held:
-        yield pa.concat_tables(held)
-
-
 def forest(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Smallest place of the component of each of n places, by taking the smaller label over each edge with compression."""
     label = np.arange(n)
@@ -354,5 +336,5 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group stays: the one with the smallest id. Rows go by id and text, never by id alone."""
     drop = near_duplicates(docs).where("not kept").select(F.col("doc_id").alias("gone_id"), F.col("mark").alias("gone_mark")).distinct()
-    same = (docs["doc_id"] == F.col("gone_id")) & (F.xxhash64(F.coalesce(docs["text"], F.lit(""))) == F.col("gone_mark"))
+    same = (docs["doc_id"] == drop["gone_id"]) & (F.xxhash64(F.coalesce(docs["text"], F.lit(""))) == drop["gone_mark"])
     return docs.join(drop, same, "left_anti")
