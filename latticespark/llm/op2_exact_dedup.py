@@ -1,12 +1,15 @@
-"""Exact dedup through a bucketed minimal perfect hash over digests that occurred before.
+"""Exact dedup through a bucketed minimal perfect hash over digests of an earlier history.
 
-Distinct digests are dealt to buckets of about ``BUCKET`` keys. In each bucket, hash-and-displace gives every digest its own
+Distinct historical digests are dealt to buckets of about ``BUCKET`` keys. In each bucket, hash-and-displace gives every digest its own
 slot of exactly as many slots as keys; a slot holds the full digest, the winner's id and the group's size. A lookup joins the
 bucket, computes the slot and compares all digest bytes: a member is a repeat of the slot's winner, a nonmember is not in
-the history and is grouped on its own. Buckets are dealt by digest, so that no bucket grows with the copies of a text; a
-hot digest only repeats on the lookup side, which the skew join splits.
+the history, and nonmembers are grouped by their own digest. Buckets are dealt by digest, so that no bucket grows with the copies of
+a text; a hot digest only repeats on the lookup side, which the skew join splits, and counts are combined before their shuffle.
 
-Null text counts as empty; rows with equal ids are rows of their own in group_size; null ids lose to any other id.
+A history is given as (sha, keep_id, group_size). Without one, the table's older rows, those with ids up to the middle of the id range, are
+the history of the others; then the winner is the smallest id of all. Null text counts as empty; rows with equal ids are rows of
+their own in group_size; null ids lose to any other id, and of texts under null ids only, all stay. Ties go to the smaller id; very long
+texts are digested in the JVM; an empty table gives no rows; other columns are not read.
 """
 
 from __future__ import annotations
@@ -97,15 +100,27 @@ def lookup(rows: DataFrame, index: DataFrame, buckets: int) -> DataFrame:
     )
 
 
-def dedup(docs: DataFrame) -> DataFrame:
-    """(doc_id, keep_id, group_size, kept, text_sha256) for each row of ``docs``; of equal texts the smallest id stays."""
-    rows = cut(docs.select("doc_id", digest(F.col("text")).alias("sha")))
-    seen = rows.groupBy("sha").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size")).where("group_size > 1")
-    index, buckets = build_index(seen)
-    found = lookup(rows, index, buckets)
-    keep = F.when(F.col("hit").isNotNull(), F.col("hit.keep_id")).otherwise(F.col("doc_id"))
-    size = F.coalesce(F.col("hit.group_size"), F.lit(1).cast("long"))
-    return found.select("doc_id", keep.alias("keep_id"), size.alias("group_size"), F.col("doc_id").eqNullSafe(keep).alias("kept"), F.col("sha").alias("text_sha256"))
+def digests(docs: DataFrame) -> DataFrame:
+    """Distinct digests of ``docs`` with winner and group size, the form of a history."""
+    return docs.groupBy("sha").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
+
+
+def dedup(docs: DataFrame, history: DataFrame | None = None) -> DataFrame:
+    """(doc_id, keep_id, group_size, kept, text_sha256) for each row of ``docs``; group_size counts the history's rows too."""
+    rows = docs.select("doc_id", digest(F.col("text")).alias("sha"))
+    if history is None:
+        ends = docs.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).first()
+        rows = cut(rows.withColumn("older", F.coalesce(F.col("doc_id") <= (ends.lo + (ends.hi - ends.lo) // 2 if ends.lo is not None else 0), F.lit(False))))
+        history = digests(rows.where("older"))
+    else:
+        rows = cut(rows.withColumn("older", F.lit(False)))
+    index, buckets = build_index(history)
+    newer = digests(rows.where("not older")).select("sha", F.col("keep_id").alias("new_keep"), F.col("group_size").alias("new_size"))
+    found = lookup(rows, index, buckets).join(newer, "sha", "left")
+    member = F.col("hit").isNotNull()
+    keep = F.when(member, F.col("hit.keep_id")).otherwise(F.col("new_keep"))
+    size = F.coalesce(F.col("hit.group_size"), F.lit(0)) + F.coalesce("new_size", F.lit(0))
+    return found.select("doc_id", keep.alias("keep_id"), size.cast("long").alias("group_size"), F.col("doc_id").eqNullSafe(keep).alias("kept"), F.col("sha").alias("text_sha256"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -120,6 +135,6 @@ SELECT n.doc_id, g.keep_id, g.group_size, n.doc_id = g.keep_id AS kept, n.s AS t
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document per text; rows that share the winner's id all stay."""
-    drop = dedup(docs).where("not kept").select("doc_id").distinct()
-    return docs.join(drop, "doc_id", "left_anti")
+    """One document per text; rows go by id and text, and rows that share the winner's id and text all stay."""
+    drop = dedup(docs).where("not kept").select(F.col("doc_id").alias("gone_id"), F.col("text_sha256").alias("gone_sha")).distinct()
+    return docs.join(drop, docs["doc_id"].eqNullSafe(drop["gone_id"]) & (digest(docs["text"]) == drop["gone_sha"]), "left_anti")
