@@ -1,14 +1,14 @@
 """Exact top-k inner products: a ball tree per shard, searched by branch and bound.
 
-Vectors are dealt to shards by a hash of the id; each shard becomes one row with its tree. Queries are packed in blocks. A block
-visits the shards of its lane one after the other, its k-th scores being carried from shard to shard, so that later shards
-prune more. A node's bound is q.centre + |q| * radius; nodes are opened in falling order of it and skipped when it is below the
-k-th score for all queries of the block. The lanes' best are merged per query. Queries by shards is a join on the shard
-number, in blocks.
+Vectors are dealt to shards by a hash of the id; each shard becomes one row with its tree. Queries are packed in blocks by the shard that
+their own id falls into. Each block first searches that shard, which gives every query a k-th score to start from; then it goes, with its
+best so far, to all other shards. A node's bound is q.centre + |q| * radius; nodes are opened in falling order of it and skipped when it
+is below the k-th score for all queries of the block. In the second round a task holds one tree and LANE_BLOCKS blocks, one after the
+other, so a tree is shipped once for many queries, and a block, small beside a tree, once for each shard.
 
 Vectors that are null or empty or hold null or non-finite components take no part. Ties go to the smaller id; vectors of
 another length than the query's are no candidates; rows with the query's id are its own; null ids take no part; repeated
-rows of one id count each.
+rows of one id count each; other columns are not read; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from latticespark.llm.common import table
 from latticespark.runtime import cut
 
-SHARD_ROWS, BLOCK_ROWS, LEAF, LANES = 20_000, 256, 256, 4
+SHARD_ROWS, BLOCK_ROWS, LEAF, LANE_BLOCKS = 20_000, 512, 256, 64
 
 
 def _tree(x: np.ndarray) -> tuple[np.ndarray, list]:
@@ -85,59 +85,79 @@ def _search(q: np.ndarray, qid: np.ndarray, x: np.ndarray, ids: np.ndarray, node
     return None
 
 
-def _pack(trees: bool):
-    def run(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
-        part = part.sort_values("vec_id", kind="stable")
-        x = np.array(part["v"].tolist(), np.float64)
-        ids = part["vec_id"].to_numpy(np.int64)
-        if trees:
-            order, nodes = _tree(x)
-            x, ids = x[order], ids[order]
-            shape = np.array([n[:4] for n in nodes], np.int64).tobytes()
-            centres = np.array([np.append(n[4], n[5]) for n in nodes]).tobytes()
-        else:
-            shape = centres = b""
-        return pd.DataFrame([(int(key[0]), int(key[1]), ids.tobytes(), x.tobytes(), shape, centres)], columns=["dim", "part", "ids", "x", "shape", "centres"])
+def _pack_tree(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
+    part = part.sort_values("vec_id", kind="stable")
+    x = np.array(part["v"].tolist(), np.float64)
+    ids = part["vec_id"].to_numpy(np.int64)
+    order, nodes = _tree(x)
+    shape = np.array([n[:4] for n in nodes], np.int64).tobytes()
+    centres = np.array([np.append(n[4], n[5]) for n in nodes]).tobytes()
+    return pd.DataFrame([(int(key[0]), int(key[1]), ids[order].tobytes(), x[order].tobytes(), shape, centres)], columns=["dim", "part", "ids", "x", "shape", "centres"])
 
-    return run
+
+def _pack_block(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
+    x = np.array(part["v"].tolist(), np.float64)
+    return pd.DataFrame([(*map(int, key), part["vec_id"].to_numpy(np.int64).tobytes(), x.tobytes(), None)], columns=["dim", "part", "block", "q_ids", "q_x", "best"])
 
 
 def _visit(k: int):
-    def run(key: tuple, parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        best, q, qid = None, None, None
-        for part in parts:
-            for r in part.itertuples():
-                if best is None:
-                    qid = np.frombuffer(r.q_ids, np.int64)
-                    q = np.frombuffer(r.q_x, np.float64).reshape(len(qid), -1)
-                    best = [(np.empty(0), np.empty(0, np.int64)) for _ in qid]
-                ids = np.frombuffer(r.ids, np.int64)
-                x = np.frombuffer(r.x, np.float64).reshape(len(ids), -1)
-                shape = np.frombuffer(r.shape, np.int64).reshape(-1, 4).tolist()
-                ball = np.frombuffer(r.centres, np.float64).reshape(len(shape), -1)
+    """One tree and the blocks that visit it: each block with the best of its queries, as (place, id, score) triples."""
+
+    def run(key: tuple, asked: pd.DataFrame, trees: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for r in asked.itertuples():
+            qid = np.frombuffer(r.q_ids, np.int64)
+            q = np.frombuffer(r.q_x, np.float64).reshape(len(qid), -1)
+            best = [(np.empty(0), np.empty(0, np.int64)) for _ in qid]
+            if r.best is not None:
+                known = np.frombuffer(r.best, np.int64).reshape(-1, 3)
+                ends = np.searchsorted(known[:, 0], np.arange(len(qid) + 1))
+                exact = np.abs(known[:, 2]).max(initial=0) < 2**52
+                best = [((own[:, 2].astype(np.float64) if exact else own[:, 2].astype(object)), own[:, 1]) for own in (known[a:b] for a, b in zip(ends, ends[1:]))]
+            before = [set(b[1].tolist()) for b in best]
+            for t in trees.itertuples():
+                ids = np.frombuffer(t.ids, np.int64)
+                x = np.frombuffer(t.x, np.float64).reshape(len(ids), -1)
+                shape = np.frombuffer(t.shape, np.int64).reshape(-1, 4).tolist()
+                ball = np.frombuffer(t.centres, np.float64).reshape(len(shape), -1)
                 _search(q, qid, x, ids, [[*s, c[:-1], float(c[-1])] for s, c in zip(shape, ball)], best, k)
-        out = [(int(i), int(v), int(s)) for i, b in zip(qid, best) for s, v in zip(*b)]
-        yield pd.DataFrame(out, columns=["query_id", "vec_id", "score"]).astype("int64")
+            found = [(i, int(v), int(s)) for i, b in enumerate(best) for s, v in zip(*b) if int(v) not in before[i]]
+            out.append((r.dim, r.home, r.block, r.q_ids, r.q_x, np.array(found, np.int64).reshape(-1, 3).tobytes()))
+        return pd.DataFrame(out, columns=["dim", "home", "block", "q_ids", "q_x", "best"])
 
     return run
 
 
+def _rows(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for part in parts:
+        for qid, best in zip(part["q_ids"], part["best"]):
+            t = np.frombuffer(best, np.int64).reshape(-1, 3)
+            yield pd.DataFrame({"query_id": np.frombuffer(qid, np.int64)[t[:, 0]], "vec_id": t[:, 1], "score": t[:, 2]})
+
+
 def top_k(vectors: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     """(query_id, rank, vec_id, score) of the k best rows of ``vectors`` (vec_id, v array<double>) for each row of ``queries``."""
-    packed = "dim int, part int, ids binary, x binary, shape binary, centres binary"
     v = vectors.select("vec_id", "v", F.size("v").alias("dim"))
     shards = max(1, -(-v.count() // SHARD_ROWS))
-    lanes = min(LANES, shards)
-    blocks = max(1, -(-queries.count() // BLOCK_ROWS))
-    # identical vectors lie in all shards alike: shards are dealt by the id and, for repeated ids, by the row's place
+    asking = queries.select("vec_id", "v", F.size("v").alias("dim"))
+    deep = max(1, -(-asking.count() // (shards * BLOCK_ROWS)))
+    lanes = max(1, -(-shards * deep // LANE_BLOCKS))
     at = F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int")
-    trees = cut(v.withColumn("part", at).groupBy("dim", "part").applyInPandas(_pack(True), packed))
-    asked = queries.select("vec_id", "v", F.size("v").alias("dim")).withColumn("part", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"))
-    asked = cut(asked.groupBy("dim", "part").applyInPandas(_pack(False), packed)).select("dim", F.col("part").alias("block"), F.col("ids").alias("q_ids"), F.col("x").alias("q_x"))
-    visits = asked.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(shards - 1)))).join(trees, ["dim", "part"])
-    found = visits.withColumn("lane", F.col("part") % lanes).groupBy("dim", "block", "lane").applyInPandas(_visit(k), "query_id long, vec_id long, score long")
+    trees = cut(v.withColumn("part", at).groupBy("dim", "part").applyInPandas(_pack_tree, "dim int, part int, ids binary, x binary, shape binary, centres binary"))
+    dealt = asking.withColumn("part", at).withColumn("block", F.pmod(F.xxhash64(F.lit(1), "vec_id"), F.lit(deep)).cast("int"))
+    kind = "dim int, {} int, block int, q_ids binary, q_x binary, best binary"
+    blocks = dealt.groupBy("dim", "part", "block").applyInPandas(_pack_block, kind.format("part")).withColumn("home", F.col("part"))
+    meet = lambda a, b, *keys: a.groupBy(*keys).cogroup(b.groupBy(*keys)).applyInPandas(_visit(k), kind.format("home"))
+    seeded = cut(meet(blocks.withColumn("at", F.col("block")), trees.withColumn("at", F.explode(F.sequence(F.lit(0), F.lit(deep - 1)))), "dim", "part", "at"))
+    found = seeded
+    if shards > 1:
+        others = F.explode(F.array_except(F.sequence(F.lit(0), F.lit(shards - 1)), F.array("home")))
+        visits = seeded.withColumn("part", others).withColumn("lane", F.pmod(F.xxhash64("home", "block"), F.lit(lanes)).cast("int"))
+        again = meet(visits, trees.withColumn("lane", F.explode(F.sequence(F.lit(0), F.lit(lanes - 1)))), "dim", "part", "lane")
+        found = seeded.unionByName(again)
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    rows = found.select("q_ids", "best").mapInPandas(_rows, "query_id long, vec_id long, score long")
+    return rows.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
 def usable(rows: DataFrame) -> DataFrame:
