@@ -19,7 +19,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, train: Colu
     """At most ``bound`` (text, label) rows of ``labels`` joined with ``docs``, chosen by a hash of the id.
 
     ``bound`` caps what the driver fits on; it never touches what is scored. Null ids, labels and repeated label rows are
-    left out; the order is fixed by the hash and the id, so that the fit is the same in each run.
+    left out; of rows with one id the smallest text counts; the order is fixed by the hash and the id, so that each run fits the same.
     """
     known = (
         labels.where(F.col("doc_id").isNotNull() & F.col(target).isNotNull())
@@ -29,5 +29,6 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, train: Colu
         .orderBy(F.xxhash64("doc_id"), "doc_id")
         .limit(bound)
     )
-    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(known), "doc_id").collect()
+    held = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(known), "doc_id")  # at most ``bound`` ids
+    rows = held.groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y")).collect()
     return sorted((r.doc_id, r.text, int(r.y)) for r in rows)

@@ -3,7 +3,8 @@
 A pair (good, bad) of labelled documents says that the good one is preferred. Weights w minimise the logistic loss
 log(1 + exp(-w.(x_good - x_bad))) plus a ridge; the shift of a score comes from the quantile of labelled scores at the share
 of bad documents, and maps that quantile to the decision limit. Null text counts as empty; an empty text is scored by its
-(all-zero) features; ties get equal scores; without labels of both kinds all scores are 0.5.
+(all-zero) features; ties and repeated rows get equal scores; a very long text is scored whole, one at a time; without labels of both
+kinds all scores are 0.5; an empty table gives no rows. A column of the table named like the score is replaced in ``score``; the stage keeps it.
 """
 
 from __future__ import annotations
@@ -74,11 +75,11 @@ def fit(rows: list, pairs_per_doc: int = PAIRS_PER_DOC) -> dict:
     s = np.sort(z @ w)
     cut = float(np.quantile(s, (y == 0).mean()))
     near_bad, near_good = s[s <= cut].max(), s[s > cut].min(initial=cut + 1e-9)
-    return {"mean": mean, "scale": scale, "w": w, "shift": (near_bad + near_good) / 2 + math.log(1 / LIMIT - 1) * -1}
+    return {"mean": mean, "scale": scale, "w": w, "shift": (near_bad + near_good) / 2 + math.log(1 / LIMIT - 1)}
 
 
-def score(docs: DataFrame, model: dict) -> DataFrame:
-    """(all columns of ``docs``, score): one score for every row, over its whole text."""
+def rating(model: dict):
+    """The score of a text column, as a vectorised function of the whole text."""
     mean, scale, w, shift = model["mean"], model["scale"], model["w"], model["shift"]
 
     @F.pandas_udf("double")
@@ -88,7 +89,12 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
             s = np.clip((x - mean) / scale, -6, 6) @ w - shift
             yield pd.Series(1 / (1 + np.exp(-np.clip(s, -30, 30))))
 
-    return docs.withColumn("score", rate("text"))
+    return rate
+
+
+def score(docs: DataFrame, model: dict, name: str = "score") -> DataFrame:
+    """All columns of ``docs`` and the score of every row."""
+    return docs.withColumn(name, rating(model)("text"))
 
 
 def trained(spark: SparkSession, sf_dir: str, docs: DataFrame) -> dict:
@@ -104,4 +110,4 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose score reaches the limit; the model is fitted on the labelled rows of the whole table."""
     model = trained(spark, sf_dir, docs)
-    return score(docs, model).where(F.col("score") >= LIMIT).drop("score")
+    return docs.where(rating(model)("text") >= LIMIT)

@@ -199,7 +199,8 @@ def fit(rows: list) -> dict:
     return {"terms": learn_terms(seen, kinds), "w": w}
 
 
-def score(docs: DataFrame, model: dict) -> DataFrame:
+def score(docs: DataFrame, model: dict, name: str = "score") -> DataFrame:
+    """All columns of ``docs`` and the score of every row; a column of that name is replaced."""
     terms, w = model["terms"], model["w"]
 
     @F.pandas_udf("double")
@@ -209,7 +210,7 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
             x = np.array([features(t or "", lexicon) for t in part]).reshape(-1, 8)
             yield pd.Series(1 / (1 + np.exp(-np.clip(x @ w, -30, 30))))
 
-    return docs.withColumn("score", rate("text"))
+    return docs.withColumn(name, rate("text"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
