@@ -3,8 +3,9 @@
 Documents are taken in chunks of bounded text. A chunk's pre-tokens are exploded into positions, and its distinct words are packed by
 hash bucket, one row per chunk and bucket, and dealt by bucket: the task that owns a bucket encodes each of its words once for the
 whole corpus, so that a frequent word costs one entry a chunk. The ids go back to the chunk, where they are joined with the word
-numbers at each position and reassembled in order. Decoding looks every id up in the token-byte table, whose size is that of
-the vocabulary. Buckets are several times the shuffle partitions, and a task forgets a bucket's words after it.
+numbers at each position and reassembled in order. Positions are not sent along with the words: they are exploded once more for that
+join, which costs a second match of the text and saves half of the shuffle. Decoding looks every id up in the token-byte table, whose size
+is that of the vocabulary. Buckets are several times the shuffle partitions, and a task forgets a bucket's words after it.
 
 Null text counts as empty; repeated and null ids are rows of their own; an empty table gives no rows. A very long text is a chunk
 by itself and is matched piece by piece. Own columns of ``docs`` named like a result column are replaced by it. A chunk is
@@ -83,7 +84,9 @@ def _codes(matcher: regex.Pattern, text: str, index: defaultdict) -> np.ndarray:
     return np.concatenate(parts)
 
 
-def _explode(pattern: str, buckets: int):
+def _explode(pattern: str, buckets: int, positions: bool):
+    """Rows of each chunk: its positions and other columns, or its distinct words by bucket; both number the words alike."""
+
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         matcher = regex.compile(pattern)
         task, number = TaskContext.get().partitionId(), 0
@@ -93,20 +96,23 @@ def _explode(pattern: str, buckets: int):
             words = np.array(list(index), object)
             bucket = np.fromiter((zlib.crc32(w.encode()) % buckets for w in index), np.int32, len(words))
             order = np.argsort(bucket, kind="stable")
-            new = np.empty(len(words), np.uint32)
-            new[order] = np.arange(len(words), dtype=np.uint32)
-            with (sink := pa.BufferOutputStream()) and pa.ipc.new_stream(sink, others[0].schema) as out:
-                for o in others:
-                    out.write_batch(o)
-            flat = np.concatenate(codes) if codes else np.empty(0, np.uint32)
-            sizes = np.array([len(c) for c in codes], "<u8").tobytes()
-            head = pack(sink.getvalue().to_pybytes(), sizes, _planes(new[flat]), np.array([len(words)], "<u8").tobytes())
-            names, payload = [-1], [head]
-            bounds = np.searchsorted(bucket[order], np.arange(buckets + 1))
-            for b in np.flatnonzero(np.diff(bounds)).tolist():
-                own = words[order[bounds[b] : bounds[b + 1]]].tolist()
-                names.append(b)
-                payload.append(pack(np.array([len(w) for w in own], "<u4").tobytes(), "".join(own).encode()))
+            names, payload = [], []
+            if positions:
+                new = np.empty(len(words), np.uint32)
+                new[order] = np.arange(len(words), dtype=np.uint32)
+                with (sink := pa.BufferOutputStream()) and pa.ipc.new_stream(sink, others[0].schema) as out:
+                    for o in others:
+                        out.write_batch(o)
+                flat = np.concatenate(codes) if codes else np.empty(0, np.uint32)
+                sizes = np.array([len(c) for c in codes], "<u8").tobytes()
+                names.append(-1)
+                payload.append(pack(sink.getvalue().to_pybytes(), sizes, _planes(new[flat]), np.array([len(words)], "<u8").tobytes()))
+            else:
+                bounds = np.searchsorted(bucket[order], np.arange(buckets + 1))
+                for b in np.flatnonzero(np.diff(bounds)).tolist():
+                    own = words[order[bounds[b] : bounds[b + 1]]].tolist()
+                    names.append(b)
+                    payload.append(pack(np.array([len(w) for w in own], "<u4").tobytes(), "".join(own).encode()))
             return pa.RecordBatch.from_arrays([pa.array([chunk] * len(names), pa.int64()), pa.array(names, pa.int32()), pa.array(payload, pa.binary())], ["chunk", "bucket", "packed"])
 
         fresh = lambda: ([], [], defaultdict(count().__next__))
@@ -139,9 +145,6 @@ def _encode(ranks):
         for part in parts:
             out = []
             for bucket, raw in zip(part.column("bucket").to_pylist(), part.column("packed")):
-                if bucket < 0:
-                    out.append(raw.as_py())
-                    continue
                 if bucket != now:
                     now, memo = bucket, {}
                 sizes, text = unpack(raw.as_py())
@@ -162,8 +165,8 @@ def _encode(ranks):
 
 
 def _reassemble(ranks, wanted: list[str]):
-    def run(part: pa.Table) -> pa.Table:
-        by = {b: unpack(p) for b, p in zip(part.column("bucket").to_pylist(), part.column("packed").to_pylist())}
+    def run(heads: pa.Table, ids: pa.Table) -> pa.Table:
+        by = {b: unpack(p) for t in (heads, ids) for b, p in zip(t.column("bucket").to_pylist(), t.column("packed").to_pylist())}
         if -1 not in by:
             raise RuntimeError("a chunk's positions are missing: its documents were dealt otherwise when it was read again")
         others, sizes, codes, n_words = by.pop(-1)
@@ -202,12 +205,11 @@ def encode(docs: DataFrame, path: str, pattern: str, wanted: tuple[str, ...] = t
     ranks = spark.sparkContext.broadcast(load_ranks(path))  # as large as the vocabulary, whatever the corpus
     buckets = BUCKETS_A_PARTITION * shuffle_partitions(spark)
     docs = docs.drop(*(c for c in docs.columns if c in RESULT))
-    chunks = docs.mapInArrow(_explode(pattern, buckets), PACKED)
-    # the rows that head a chunk hold no word; they are dealt by chunk, words by bucket
-    dealt = chunks.repartition(F.when(F.col("bucket") < 0, F.col("chunk")).otherwise(F.col("bucket"))).sortWithinPartitions("bucket", "chunk")
-    ids = dealt.mapInArrow(_encode(ranks), PACKED)
+    words = docs.select("text").mapInArrow(_explode(pattern, buckets, False), PACKED).repartition("bucket").sortWithinPartitions("bucket", "chunk")
+    ids = words.mapInArrow(_encode(ranks), PACKED)
+    heads = docs.mapInArrow(_explode(pattern, buckets, True), PACKED)
     kinds = [f"`{f.name.replace('`', '``')}` {f.dataType.simpleString()}" for f in docs.schema if f.name != "text"] + [f"{n} {RESULT[n]}" for n in wanted]
-    return ids.groupBy("chunk").applyInArrow(_reassemble(ranks, list(wanted)), ", ".join(kinds))
+    return heads.groupBy("chunk").cogroup(ids.groupBy("chunk")).applyInArrow(_reassemble(ranks, list(wanted)), ", ".join(kinds))
 
 
 def decode(encoded: DataFrame, path: str) -> DataFrame:
