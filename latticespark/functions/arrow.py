@@ -33,9 +33,10 @@ def hook_labels(n: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, int,
     Each round hooks the larger end's root to the smaller one (of several, any one, the others stay for the next round), then jumps pointers
     until all point at roots. A root is only ever hooked to a smaller place, so the last one left is the smallest.
     """
-    up = np.arange(n)
+    kind = np.int32 if n < 2**31 else np.int64
+    up = np.arange(n, dtype=kind)
     rounds = hooks = 0
-    a, b = np.asarray(a, np.int64), np.asarray(b, np.int64)
+    a, b = np.asarray(a, kind), np.asarray(b, kind)
     while len(a):
         rounds += 1
         lo, hi = np.minimum(a, b), np.maximum(a, b)
@@ -51,6 +52,3 @@ def hook_labels(n: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, int,
         a, b = a[open_], b[open_]
     return up, rounds, hooks
 
-
-def pack_rows(parts: list[np.ndarray], kind: str) -> list[bytes]:
-    return [np.ascontiguousarray(p, kind).tobytes() for p in parts]

@@ -26,6 +26,7 @@ from latticespark.runtime import cut
 # Block shapes of the reference, fastest axis first; None spans the lattice.
 PRESETS = {"8x16": (16, 8), "2x4x16": (16, 4, 2), "16x32": (32, 16), "4x4x32": (32, 4, 4), "whole": None}
 SPIN = 0x1
+ONE_TASK_PAIRS = 1 << 21
 
 
 @dataclass(frozen=True)
@@ -186,25 +187,13 @@ def bond_words(cells: np.ndarray, halo: list[np.ndarray], layout: Layout, block:
     return word
 
 
-def inner_edges(word: np.ndarray, box: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
-    """Ends of the bonds inside a block, as places; bonds out of its high faces are left out."""
-    place = np.arange(len(word)).reshape(box[::-1])
-    a, b = [], []
-    for axis in range(1, len(box) + 1):
-        at = len(box) - axis
-        own = np.delete(place, -1, at).ravel()
-        kept = own[(word[own] >> (axis + 1)) & 1 == 1]
-        a.append(kept)
-        b.append(kept + math.prod(box[: axis - 1]))
-    return np.concatenate(a), np.concatenate(b)
-
-
-def self_label(word: np.ndarray, box: tuple[int, ...], order: str = "plain", compress: bool = False) -> tuple[np.ndarray, int, int]:
+def self_label(word: np.ndarray, box: tuple[int, ...], order: str = "plain", compress: bool = False, wrap: tuple[bool, ...] = ()) -> tuple[np.ndarray, int, int]:
     """(labels by place, passes, changes) of a block.
 
     plain: passes over the axes in order, both ends of a bond taking the smaller label; row_fixpoint: axis 1 alone until it rests, then one
     step of the other axes; checkerboard: only even sites act, and look along both signs of every axis; hooks: root hooking with pointer jumping. With
-    ``compress`` each pass ends with label <- label of label. Passes end with one that changes nothing.
+    ``compress`` each pass ends with label <- label of label. Passes end with one that changes nothing. ``wrap`` tells the axes that the block spans,
+    whose bonds from the last to the first layer stay inside.
     """
     place = np.arange(len(word))
     cube = place.reshape(box[::-1])
@@ -212,7 +201,12 @@ def self_label(word: np.ndarray, box: tuple[int, ...], order: str = "plain", com
     for axis in range(1, len(box) + 1):
         own = np.delete(cube, -1, len(box) - axis).ravel()
         kept = own[(word[own] >> (axis + 1)) & 1 == 1]
-        by_axis.append((kept, kept + math.prod(box[: axis - 1])))
+        ends = kept + math.prod(box[: axis - 1])
+        if wrap and wrap[axis - 1]:
+            last, first = (np.take(cube, k, len(box) - axis).ravel() for k in (-1, 0))
+            over = (word[last] >> (axis + 1)) & 1 == 1
+            kept, ends = np.concatenate([kept, last[over]]), np.concatenate([ends, first[over]])
+        by_axis.append((kept, ends))
     if order == "hooks":
         return hook_labels(len(word), np.concatenate([x for x, _ in by_axis]), np.concatenate([y for _, y in by_axis]))
     label, passes, changes = place.copy(), 0, 0
@@ -250,7 +244,7 @@ def self_label(word: np.ndarray, box: tuple[int, ...], order: str = "plain", com
 
 
 def label_blocks(haloed: DataFrame, layout: Layout, threshold: int, seed: int = 7, sweep: int = 0, rng: str = "counter", order: str = "hooks", compress: bool = False, open_top: int = 0, aligned: bool = True) -> DataFrame:
-    """(block_id, cells, labels, passes, changes): bonds and labels of each block in one pass; labels are global site ids, the root's own."""
+    """(block_id, cells, labels, passes, changes): bonds and labels of each block in one pass; a label is the place of its root, four bytes a site."""
     d = len(layout.shape)
 
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -259,13 +253,17 @@ def label_blocks(haloed: DataFrame, layout: Layout, threshold: int, seed: int =
                 block = part.column("block_id")[i].as_py()
                 halo = [np.frombuffer(part.column(f"face_{a}")[i].as_buffer(), np.uint8) for a in range(1, d + 1)]
                 word = bond_words(np.frombuffer(part.column("cells")[i].as_buffer(), np.uint8), halo, layout, block, threshold, seed, sweep, rng, open_top, aligned)
-                label, passes, changes = self_label(word, layout.box(block), order, compress)
-                sites = layout.sites(block)  # rise with the places, so the smallest place is the smallest id
-                yield pa.RecordBatch.from_arrays([pa.array([block], pa.int64()), pa.array([word.tobytes()], pa.binary()), pa.array([sites[label].tobytes()], pa.binary()), pa.array([passes], pa.int32()), pa.array([changes], pa.int64())], ["block_id", "cells", "labels", "passes", "changes"])
+                label, passes, changes = self_label(word, layout.box(block), order, compress, tuple(g == 1 for g in layout.grid))
+                yield pa.RecordBatch.from_arrays([pa.array([block], pa.int64()), pa.array([word.tobytes()], pa.binary()), pa.array([label.astype("<i4").tobytes()], pa.binary()), pa.array([passes], pa.int32()), pa.array([changes], pa.int64())], ["block_id", "cells", "labels", "passes", "changes"])
 
     return haloed.mapInArrow(run, "block_id long, cells binary, labels binary, passes int, changes long")
 
 
+def site_labels(raw: bytes, sites: np.ndarray) -> np.ndarray:
+    """Labels as site ids, from places in the block (four bytes) or ids (eight). Places rise with ids, so the smallest is the same."""
+    return np.frombuffer(raw, np.int64) if len(raw) == 8 * len(sites) else sites[np.frombuffer(raw, np.int32)]
+
+
 def border_pairs(labelled: DataFrame, layout: Layout) -> DataFrame:
     """(hi, lo): distinct pairs of block labels that a bond over a block's high faces joins. Only face layers are shuffled."""
     d = len(layout.shape)
@@ -274,13 +272,13 @@ def border_pairs(labelled: DataFrame, layout: Layout) -> DataFrame:
         for part in parts:
             key, low, face = [], [], []
             for block, cells, labels in zip(*(part.column(c).to_pylist() for c in ("block_id", "cells", "labels"))):
-                word, label, box = np.frombuffer(cells, np.uint8), np.frombuffer(labels, np.int64), layout.box(block)
+                word, label, box, sites = np.frombuffer(cells, np.uint8), np.frombuffer(labels, np.int32), layout.box(block), layout.sites(block)
                 for a in range(1, d + 1):
                     bonded = (_high_face(word, box, a) >> (a + 1)) & 1
-                    up = np.where(bonded == 1, _high_face(label, box, a), -1)
+                    up = np.where(bonded == 1, sites[_high_face(label, box, a)], -1)
                     key += [block * d + a - 1, layout.number(tuple((c - (k == a - 1)) % g for k, (c, g) in enumerate(zip(layout.at(block), layout.grid)))) * d + a - 1]
                     low += [False, True]
-                    face += [up.tobytes(), _low_face(label, box, a).tobytes()]
+                    face += [up.tobytes(), sites[_low_face(label, box, a)].tobytes()]
             yield pa.RecordBatch.from_arrays([pa.array(key, pa.int64()), pa.array(low), pa.array(face, pa.binary())], ["border", "low", "face"])
 
     def meet(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -313,28 +311,42 @@ def renamed(labelled: DataFrame, roots: DataFrame, layout: Layout, seed: int | N
             names = part.column("names")
             for i in range(part.num_rows):
                 block = part.column("block_id")[i].as_py()
-                label = np.frombuffer(part.column("labels")[i].as_buffer(), np.int64).copy()
+                sites, place = layout.sites(block), np.frombuffer(part.column("labels")[i].as_buffer(), np.int32)
+                name = sites.copy()  # of the root at each place
                 if names[i].is_valid:
                     old, new = (names[i].values.field(f).to_numpy() for f in (0, 1))
-                    order = np.argsort(old)
-                    old, new = old[order], new[order]
-                    at = np.minimum(np.searchsorted(old, label), len(old) - 1)
-                    label = np.where(old[at] == label, new[at], label)
+                    name[np.searchsorted(sites, old)] = new
                 word = np.frombuffer(part.column("cells")[i].as_buffer(), np.uint8)
                 if seed is not None:
-                    root, back = np.unique(label, return_inverse=True)
-                    coin = DRAWS[rng if rng in DRAWS else "counter"](seed, sweep, "coin", root, 0) < 2**31
-                    word = (word & SPIN) ^ coin[back].astype(np.uint8)
+                    root = np.flatnonzero(place == np.arange(len(place)))
+                    coin = np.zeros(len(place), np.uint8)
+                    coin[root] = DRAWS[rng if rng in DRAWS else "counter"](seed, sweep, "coin", name[root], 0) < 2**31
+                    word = (word & SPIN) ^ coin[place]
+                label = name[place] if keep_labels else None
                 out = [pa.array([block], pa.int64()), pa.array([word.tobytes()], pa.binary())] + ([pa.array([label.tobytes()], pa.binary())] if keep_labels else [])
                 yield pa.RecordBatch.from_arrays(out, ["block_id", "cells", "labels"][: len(out)])
 
     return labelled.select("block_id", "cells", "labels").join(packed, "block_id", "left").mapInArrow(run, columns)
 
 
+def border_roots(pairs: DataFrame) -> DataFrame:
+    """(id, component) of the border pairs: one task's hooking while they are few, the alternating contraction beyond; both give the same rows."""
+    if pairs.count() > ONE_TASK_PAIRS:
+        return components(pairs, "hi", "lo")
+
+    def run(part: pa.Table) -> pa.Table:
+        hi, lo = (part.column(c).to_numpy() for c in ("hi", "lo"))
+        ids = np.unique(np.concatenate([hi, lo]))
+        top, _, _ = hook_labels(len(ids), np.searchsorted(ids, hi), np.searchsorted(ids, lo))
+        return pa.table({"id": ids, "component": ids[top]})
+
+    return pairs.groupBy().applyInArrow(run, "id long, component long")
+
+
 def sweep_blocks(blocks: DataFrame, layout: Layout, threshold: int, seed: int = 7, sweep: int = 0, rng: str = "counter", order: str = "hooks", keep_labels: bool = False, flip: bool = True, aligned: bool = True) -> DataFrame:
     """One multi-cluster sweep in block form: fused bonds and labels, border reduction, then renaming and flip; ``flip=False`` only labels."""
     labelled = cut(label_blocks(with_halo(blocks, layout), layout, threshold, seed, sweep, rng, order, aligned=aligned))
-    roots = components(border_pairs(labelled, layout), "hi", "lo")
+    roots = border_roots(cut(border_pairs(labelled, layout)))
     return renamed(labelled, roots, layout, seed if flip else None, sweep, rng, keep_labels)
 
 
@@ -345,7 +357,7 @@ def block_labels_to_sites(labelled: DataFrame, layout: Layout) -> DataFrame:
         for part in parts:
             for block, labels in zip(part.column("block_id").to_pylist(), part.column("labels").to_pylist()):
                 sites = layout.sites(block)
-                yield pa.RecordBatch.from_arrays([pa.array(sites), pa.array(np.full(len(sites), block)), pa.array(np.frombuffer(labels, np.int64))], ["site_id", "block_id", "label"])
+                yield pa.RecordBatch.from_arrays([pa.array(sites), pa.array(np.full(len(sites), block)), pa.array(site_labels(labels, sites))], ["site_id", "block_id", "label"])
 
     return labelled.select("block_id", "labels").mapInArrow(run, "site_id long, block_id long, label long")
 

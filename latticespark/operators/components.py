@@ -29,18 +29,25 @@ def _state(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.bit_xor(F.xxhash64("hi", "lo")), F.sum(F.col("lo").cast("decimal(38,0)"))).first())
 
 
-def components(edges: DataFrame, a: str, b: str, max_rounds: int = 100) -> DataFrame:
+def components(edges: DataFrame, a: str, b: str, max_rounds: int = 100, work: dict | None = None) -> DataFrame:
     """(id, component) for every id that occurs in an edge; self-loops and repeated edges are allowed, null ends are ignored.
 
     Every round contracts all stars at once; minima are combined on the map side, so that a hub of any degree costs one row a
-    task in the aggregation. The state is one edge per non-root vertex at the end, each pointing at its root.
+    task in the aggregation. The state is one edge per non-root vertex at the end, each pointing at its root. ``work``, where given, takes the
+    number of rounds and of edges that were new after a round.
     """
     e = edges.where(F.col(a).isNotNull() & F.col(b).isNotNull())
     own = e.where(F.col(a) == F.col(b)).select(F.col(a).alias("id"))
     state = cut(e.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("hi"), F.least(a, b).alias("lo")).distinct())
     before = _state(state)
+    rounds = updates = 0
     for _ in range(max_rounds):
-        state = cut(_small_star(_large_star(state)))
+        step = cut(_small_star(_large_star(state)))
+        rounds += 1
+        if work is not None:
+            updates += step.join(state, ["hi", "lo"], "left_anti").count()
+            work |= {"rounds": rounds, "updates": updates}
+        state = step
         after = _state(state)
         if after == before:
             break

@@ -89,18 +89,22 @@ def numbered(rows: DataFrame, *order: str) -> DataFrame:
 
 
 def lag_sums(series: DataFrame, value: str, max_lag: int, block: int = 8192) -> DataFrame:
-    """(lag, n_pairs, s_both, s_first, s_second): integer sums over pairs ``at``, ``at + lag`` of an integer column.
+    """(lag, n_pairs, s_both, s_first, s_second): sums over pairs ``at``, ``at + lag`` of a column; exact for integers.
 
-    Rows are dealt in blocks of the index with a halo of ``max_lag`` rows from the next block, so that one window per block holds every pair.
+    Rows are dealt in blocks of the index with a halo of ``max_lag`` rows from the next block, so that one window per block holds every pair. All
+    lags are summed side by side in one aggregate, and only the one row of sums is turned into a row per lag.
     """
     block = max(block, max_lag + 1)
     mine = F.expr(f"at div {block}")
     own = series.select("at", F.col(value).alias("v"), mine.alias("b"), F.lit(True).alias("own"))
     halo = series.where((F.col("at") % block < max_lag) & (F.col("at") >= block)).select("at", F.col(value).alias("v"), (mine - 1).alias("b"), F.lit(False).alias("own"))
     w = Window.partitionBy("b").orderBy("at")
-    later = F.array(*[F.struct(F.lit(t).alias("lag"), F.lead("v", t).over(w).alias("o")) for t in range(max_lag + 1)])
-    pairs = own.union(halo).withColumn("later", later).where("own").select("v", F.explode("later").alias("x")).where("x.o is not null")
-    return pairs.groupBy(F.col("x.lag").alias("lag")).agg(F.count("*").alias("n_pairs"), F.sum(F.col("v") * F.col("x.o")).alias("s_both"), F.sum("v").alias("s_first"), F.sum("x.o").alias("s_second"))
+    lags = range(max_lag + 1)
+    later = own.union(halo).select("v", "own", *[F.lead("v", t).over(w).alias(f"o{t}") for t in lags]).where("own")
+    both = lambda t: F.col(f"o{t}").isNotNull()
+    sums = later.agg(*[f.alias(f"{n}{t}") for t in lags for n, f in (("n", F.count(f"o{t}")), ("b", F.sum(F.col("v") * F.col(f"o{t}"))), ("f", F.sum(F.when(both(t), F.col("v")))), ("s", F.sum(f"o{t}")))])
+    rows = F.array(*[F.struct(F.lit(t).alias("lag"), F.col(f"n{t}").alias("n_pairs"), F.col(f"b{t}").alias("s_both"), F.col(f"f{t}").alias("s_first"), F.col(f"s{t}").alias("s_second")) for t in lags])
+    return sums.select(F.explode(rows).alias("x")).select("x.*").where("n_pairs > 0")
 
 
 def autocovariance(series: DataFrame, value: str, max_lag: int) -> DataFrame:
@@ -132,3 +136,25 @@ def estimates(series: DataFrame, value: str, sites: int, beta: float) -> DataFra
 def agreement(estimate: Column, error: Column, exact: Column) -> Column:
     """Distance from the exact value in error bars."""
     return F.abs(estimate - exact) / error
+
+
+def reference_units_3d(energy: Column, cv: Column, beta: float) -> tuple[Column, Column]:
+    """Energy and specific heat per bond and without the temperature's square, as the three-dimensional literature gives them."""
+    return energy / 3, cv / (beta * beta) / 3
+
+
+def derived_error(series: DataFrame, value: str, max_lag: int, scale: float = 1.0) -> DataFrame:
+    """Error of the variance of ``value`` (a specific heat up to ``scale``): one row (tau_int, window, err).
+
+    The variance's gradient in the first two moments projects each row on (v - mean)**2, and the projected series is treated as any other.
+    """
+    mean = series.agg((F.sum(value) / F.count(value)).alias("m")).first().m
+    y = cut(series.select("at", ((F.col(value) - mean) * (F.col(value) - mean) * scale).alias("y")))
+    centre = y.agg((F.sum("y") / F.count("y")).alias("m")).first().m
+    s = lag_sums(y.select("at", (F.col("y") - centre).alias("y")), "y", max_lag)
+    return integrated_time(s.select("lag", (F.col("s_both") / F.col("n_pairs")).alias("gamma"), "n_pairs"))
+
+
+def finite_size_table(runs: DataFrame) -> DataFrame:
+    """(extent, cv, growth): the specific heat by extent and its increase from the extent before; ``runs`` has one row an extent."""
+    return runs.select("extent", "cv", (F.col("cv") - F.lag("cv").over(Window.orderBy("extent"))).alias("growth"))

@@ -9,7 +9,9 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from latticespark.functions.generators import counter
 from latticespark.operators.lattice import LatticeSpec, pairs, u32
+from latticespark.runtime import cut
 
 
 def acceptance(beta: float, dims: int) -> dict[int, int]:
@@ -43,11 +45,53 @@ def local_sweep(sites: DataFrame, spec: LatticeSpec, beta: float, seed: int = 7,
     return half_sweep(half_sweep(sites, spec, beta, 0, seed, sweep), spec, beta, 1, seed, sweep)
 
 
-def single_cluster(sites: DataFrame, labels: DataFrame, spec: LatticeSpec, seed: int = 7, step: int = 0) -> DataFrame:
-    """(site_id, spin): the cluster of one hashed site is turned, always."""
-    chosen = sites.sparkSession.range(1).select((u32(seed, step, "seed", F.lit(0), 0) % spec.sites).alias("site_id"))
-    root = F.broadcast(labels.join(F.broadcast(chosen), "site_id").select(F.col("label").alias("root")))
-    return sites.join(labels, "site_id").join(root, F.lit(True)).select("site_id", F.when(F.col("label") == F.col("root"), -F.col("spin")).otherwise(F.col("spin")).cast("int").alias("spin"))
+def gauge(sites: DataFrame, spec: LatticeSpec) -> DataFrame:
+    """(site_id, spin) with every second sublattice turned: maps a negative coupling on even extents to the positive one."""
+    if any(e % 2 for e in spec.extents):
+        raise ValueError("a periodic lattice has two sublattices only for even extents")
+    return sites.select("site_id", F.when(parity(spec) == 0, F.col("spin")).otherwise(-F.col("spin")).cast("int").alias("spin"))
+
+
+def local_update_serial(sites: DataFrame, spec: LatticeSpec, beta: float, steps: int, seed: int = 7) -> DataFrame:
+    """(site_id, spin) after ``steps`` accept-or-reject updates of hashed sites, one after the other: by definition one task, for comparison only."""
+
+    def run(_: tuple, part: pd.DataFrame) -> pd.DataFrame:
+        part = part.sort_values("site_id")
+        spin = part["spin"].to_numpy().copy()
+        at = np.arange(steps)
+        site, draw = counter(seed, 0, "seed", at, 0) % np.uint32(spec.sites), counter(seed, 0, "local", at, 0)
+        limits = acceptance(beta, len(spec.extents))
+        for i, u in zip(site.tolist(), draw.tolist()):
+            around = 0
+            for axis, e in enumerate(spec.extents, 1):
+                s = spec.stride(axis)
+                x = i // s % e
+                around += spin[i + (s if x < e - 1 else -(e - 1) * s)] + spin[i - (s if x else -(e - 1) * s)]
+            change = int(2 * spin[i] * around)
+            if change <= 0 or u < limits[change]:
+                spin[i] = -spin[i]
+        return pd.DataFrame({"site_id": part["site_id"], "spin": spin})
+
+    return sites.select("site_id", "spin").groupBy().applyInPandas(run, "site_id long, spin int")
+
+
+def single_cluster(sites: DataFrame, bonds: DataFrame, spec: LatticeSpec, seed: int = 7, step: int = 0, max_rounds: int = 100_000) -> DataFrame:
+    """(site_id, spin): one cluster is grown from a hashed site by its bonds and turned, always.
+
+    Each round joins the front with the bonds and leaves out what is in the cluster already, so the work follows the cluster, not the lattice.
+    """
+    both = cut(bonds.select("src", "dst").union(bonds.select(F.col("dst").alias("src"), F.col("src").alias("dst"))))
+    front = cut(sites.sparkSession.range(1).select((u32(seed, step, "seed", F.lit(0), 0) % spec.sites).alias("site_id")))
+    grown = front
+    for _ in range(max_rounds):
+        front = cut(both.join(front.withColumnRenamed("site_id", "src"), "src").select(F.col("dst").alias("site_id")).distinct().join(grown, "site_id", "left_anti"))
+        if front.isEmpty():
+            break
+        grown = cut(grown.union(front))
+    else:
+        raise RuntimeError("the cluster did not stop growing")
+    turned = sites.join(grown.withColumn("grown", F.lit(True)), "site_id", "left")
+    return turned.select("site_id", F.when(F.col("grown"), -F.col("spin")).otherwise(F.col("spin")).cast("int").alias("spin"))
 
 
 GENERATORS = {"mt19937": np.random.MT19937, "pcg64": np.random.PCG64, "philox": np.random.Philox}

@@ -46,7 +46,7 @@ for _q, _n, _h in (("local_half_sweep_even", "events_2d", True), ("local_sweep_1
 
 def single_cluster_step(spark: SparkSession, sf: str) -> DataFrame:
     sites, spec = load(spark, sf, "events_2d")
-    return updates.single_cluster(sites, cut(labels_of("events_2d", "contraction", spark, sf)), spec)
+    return updates.single_cluster(sites, lattice.bonds(sites, spec, FIXTURES["events_2d"].threshold), spec)
 
 
 QUERIES["single_cluster_step"] = single_cluster_step
