@@ -343,9 +343,9 @@ def border_roots(pairs: DataFrame) -> DataFrame:
     return pairs.groupBy().applyInArrow(run, "id long, component long")
 
 
-def sweep_blocks(blocks: DataFrame, layout: Layout, threshold: int, seed: int = 7, sweep: int = 0, rng: str = "counter", order: str = "hooks", keep_labels: bool = False, flip: bool = True, aligned: bool = True) -> DataFrame:
+def sweep_blocks(blocks: DataFrame, layout: Layout, threshold: int, seed: int = 7, sweep: int = 0, rng: str = "counter", order: str = "hooks", keep_labels: bool = False, flip: bool = True, aligned: bool = True, compress: bool = False) -> DataFrame:
     """One multi-cluster sweep in block form: fused bonds and labels, border reduction, then renaming and flip; ``flip=False`` only labels."""
-    labelled = cut(label_blocks(with_halo(blocks, layout), layout, threshold, seed, sweep, rng, order, aligned=aligned))
+    labelled = cut(label_blocks(with_halo(blocks, layout), layout, threshold, seed, sweep, rng, order, compress, aligned=aligned))
     roots = border_roots(cut(border_pairs(labelled, layout)))
     return renamed(labelled, roots, layout, seed if flip else None, sweep, rng, keep_labels)
 

@@ -17,46 +17,47 @@ from latticespark.operators.lattice import LatticeSpec
 from latticespark.runtime import cut
 
 
-def self_label(sites: np.ndarray, a: np.ndarray, b: np.ndarray, compress: bool = False) -> tuple[np.ndarray, int]:
-    """Labels by taking the smaller label over each bond until nothing changes, and the number of passes.
+def _label_block(compress: bool):
+    def run(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
+        sites = np.sort(part["site_id"].to_numpy())
+        held = part[part["inner"].notna()]
+        n = held["inner"].map(len).to_numpy()
+        a = np.searchsorted(sites, np.repeat(held["site_id"].to_numpy(), n))
+        b = np.searchsorted(sites, np.concatenate([np.empty(0, np.int64), *held["inner"]]))
+        label, passes = lower_ends(len(sites), a, b, compress)
+        return pd.DataFrame({"site_id": sites, "block_id": int(key[0]), "label": sites[label], "passes": passes})
 
-    ``a`` and ``b`` are places in ``sites``; with ``compress`` each pass ends with every label replaced by its label's label.
-    """
-    lab = np.arange(len(sites))
-    order = np.argsort(sites, kind="stable")
-    rank = np.empty_like(order)
-    rank[order] = np.arange(len(sites))
-    lab, passes = rank.copy(), 0
+    return run
+
+
+def lower_ends(n: int, a: np.ndarray, b: np.ndarray, compress: bool = False) -> tuple[np.ndarray, int]:
+    """Labels by place, by taking the smaller label over each bond a-b until nothing changes, and the number of passes."""
+    label, passes = np.arange(n), 0
     while True:
-        before = lab.copy()
-        low = np.minimum(lab[a], lab[b])
-        np.minimum.at(lab, a, low)
-        np.minimum.at(lab, b, low)
+        before = label.copy()
+        low = np.minimum(label[a], label[b])
+        np.minimum.at(label, a, low)
+        np.minimum.at(label, b, low)
         if compress:
-            lab = lab[order[lab]]
+            label = label[label]
         passes += 1
-        if (lab == before).all():
-            return sites[order[lab]], passes
-
+        if (label == before).all():
+            return label, passes
 
-def _label_block(compress: bool):
-    def run(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
-        sites = part["site_id"].to_numpy()
-        place = {s: i for i, s in enumerate(sites.tolist())}
-        ends = [(place[s], place[d]) for s, dst in zip(sites.tolist(), part["inner"]) for d in (dst if dst is not None else [])]
-        a, b = (np.array(ends, np.int64).reshape(-1, 2)).T
-        label, passes = self_label(sites, a, b, compress)
-        return pd.DataFrame({"site_id": sites, "block_id": int(key[0]), "label": label, "passes": passes})
 
-    return run
+def self_label(sites: np.ndarray, a: np.ndarray, b: np.ndarray, compress: bool = False) -> tuple[np.ndarray, int]:
+    """Labels as ids and the number of passes, for ids in any order; ``a`` and ``b`` are places in ``sites``."""
+    order = np.argsort(sites, kind="stable")
+    rank = np.empty_like(order)
+    rank[order] = np.arange(len(sites))
+    label, passes = lower_ends(len(sites), rank[a], rank[b], compress)
+    return sites[order[label[rank]]], passes
 
 
 def block_labels(sites: DataFrame, bonds: DataFrame, spec: LatticeSpec, shape: tuple[int, ...], compress: bool = False) -> DataFrame:
     """(site_id, block_id, label, passes): labels by bonds inside each block only; a block is one bounded kernel call."""
-    src, dst = spec.block(shape), F.col("dst_block")
-    owner = sites.select("site_id", src.alias("block_id"))
-    other = sites.select(F.col("site_id").alias("dst"), src.alias("dst_block"))
-    inner = bonds.join(owner.withColumnsRenamed({"site_id": "src"}), "src").join(other, "dst").where(dst == F.col("block_id"))
+    owner = sites.select("site_id", spec.block(shape).alias("block_id"))
+    inner = bonds.where(spec.block(shape, "src") == spec.block(shape, "dst"))  # blocks are arithmetic on the ids
     held = inner.groupBy(F.col("src").alias("site_id")).agg(F.collect_list("dst").alias("inner"))
     return owner.join(held, "site_id", "left").groupBy("block_id").applyInPandas(_label_block(compress), "site_id long, block_id long, label long, passes int")
 
@@ -75,21 +76,19 @@ def three_step(sites: DataFrame, bonds: DataFrame, spec: LatticeSpec, shape: tup
     return blocks.join(roots, "label", "left").select("site_id", F.coalesce("component", "label").alias("label"))
 
 
-def sliced(sites: DataFrame, bonds: DataFrame, spec: LatticeSpec, slices: int) -> DataFrame:
-    """Three-step labelling whose blocks are slices of the highest axis, each as wide as the lattice on all others."""
-    top = -(-spec.extents[-1] // slices)
-    return three_step(sites, bonds, spec, (*spec.extents[:-1], top), compress=True)
-
-
 def wavefront(sites: DataFrame, bonds: DataFrame, max_rounds: int = 10_000) -> DataFrame:
-    """Baseline: every site takes the smallest label around it, one join a round, until no label changes."""
+    """Baseline: the front, the sites whose label has just fallen, offers it over its bonds; the sites that take it are the next front.
+
+    Only the front is joined with the bonds, yet a round is needed for every step of the longest path, and all sites' labels are kept up to date.
+    """
     both = cut(bonds.select("src", "dst").union(bonds.select("dst", "src")).distinct())
     state = cut(sites.select("site_id", F.col("site_id").alias("label")))
+    front = state
     for _ in range(max_rounds):
-        seen = both.join(state.withColumnRenamed("site_id", "dst"), "dst").groupBy(F.col("src").alias("site_id")).agg(F.min("label").alias("near"))
-        step = cut(state.join(seen, "site_id", "left").select("site_id", F.least("label", "near").alias("label"), (F.col("near") < F.col("label")).alias("moved")))
-        state = step.select("site_id", "label")
-        if step.where("moved").isEmpty():
+        offers = both.join(front.withColumnRenamed("site_id", "src"), "src").where("label < dst").groupBy(F.col("dst").alias("site_id")).agg(F.min("label").alias("near"))
+        step = cut(state.join(offers, "site_id", "left").select("site_id", F.least("label", "near").alias("label"), F.coalesce(F.col("near") < F.col("label"), F.lit(False)).alias("moved")))
+        state, front = step.select("site_id", "label"), step.where("moved").select("site_id", "label")
+        if front.isEmpty():
             return state
     raise RuntimeError("labels did not settle")
 

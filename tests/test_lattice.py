@@ -6,7 +6,7 @@ import pytest
 
 from latticespark.operators import clusters, lattice
 from latticespark.operators.components import components
-from latticespark.plans import workloads
+from latticespark.plans import catalog, workloads  # noqa: F401  (the catalogue adds to the same tables)
 
 SF = "/root/testdata/sf0.01"
 # Fixed values of FIXTURES.md: sites, sum of spins, clusters, largest, sum of labels, flipped, sum of spins and energy after the sweep.
