@@ -6,7 +6,8 @@ their tokens, repeated ones included, stays within the budget; a turn is never c
 Windows after the first system turn start with it, whatever its length and place, and then hold the last turns that fit the
 history limit and the budget; such repeated turns are outside the loss mask, so each assistant text is a target once. Rows of a
 conversation stream through one task in order (turn, role, text) with one window in memory. Null text and role count as empty,
-a null turn comes first, null ids form one conversation.
+a null turn comes first, null ids form one conversation; repeated rows are turns of their own, rows equal in turn, role and text are
+interchangeable; a very long turn is a window by itself, held whole; other columns are not read; an empty table gives no rows.
 """
 
 from __future__ import annotations

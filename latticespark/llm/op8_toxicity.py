@@ -6,8 +6,9 @@ matched, exactly or misspelled, as the beginning of a word. A window of
 ``CONTEXT`` characters on either side of a hit tells quotation (a quote mark before and after it) from abuse. A logistic model over
 hit counts and rates, fitted on features whose lexicon came from the other half of the rows, gives the score.
 
-Null text counts as empty; a text without hits is scored by the intercept; ties get equal scores; without labels of both
-kinds the score is 0 for all.
+Null text counts as empty; a text without hits is scored by the intercept; equal texts, repeated rows among them, get equal scores; a very
+long text is scored whole, one at a time; without labels of both kinds the score is 0 for all; an empty table gives no rows. A column named
+like the score is replaced, all others are kept.
 """
 
 from __future__ import annotations
