@@ -430,10 +430,10 @@ register("exchange_predicted", exchange_predicted, _with(_pairs_sql("orders_2d")
 
 
 def exchange_delta(spark: SparkSession, sf: str) -> DataFrame:
-    """Entries per half step with and without the delta rule, for several numbers of slices."""
+    """Entries per half step of four and eight slices with the delta rule, and of four without."""
     out = None
-    for wanted in (2, 4, 8):
-        for delta in (True, False):
+    for wanted, deltas in ((4, (True, False)), (8, (True,))):
+        for delta in deltas:
             _, traffic = _sliced(wanted, spark, sf, delta)
             one = traffic.groupBy("half_step", "kind").agg(F.sum("entries").alias("entries"), F.sum("n_bytes").alias("n_bytes"))
             one = one.select(F.lit(wanted).alias("wanted"), F.lit(delta).alias("delta"), "half_step", "kind", "entries", "n_bytes")
