@@ -27,6 +27,7 @@ from latticespark.runtime import cut
 REPEAT_LIMIT = 1.5
 BLOCK_TOKENS = 1 << 20
 SECTIONS = 24
+SALTS = 64
 SEED = 17
 
 
@@ -132,7 +133,9 @@ def mix(docs: DataFrame, repeat_limit: float | None = REPEAT_LIMIT, target_entro
     if totals.isEmpty():
         return docs.drop(*marks).withColumns({"mix_epoch": F.lit(0), "mix_block": F.lit(0).cast("long"), "mix_order": F.lit(0).cast("long"), "mix_key": F.lit(0).cast("long")})
     plan = cut(shares(totals, budget, repeat_limit, target_entropy).join(totals, "mix_source").select("mix_source", "epochs", "part", F.ceil(F.col("total") / BLOCK_TOKENS).alias("blocks")))
-    placed = keyed.join(plan, "mix_source").withColumn("mix_block", F.pmod("place", F.col("blocks")))
+    # a hot source meets its row of the plan in SALTS tasks
+    salted = plan.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))).select("mix_source", "salt", "epochs", "part", "blocks")
+    placed = keyed.withColumn("salt", F.pmod(F.xxhash64("place"), F.lit(SALTS)).cast("int")).join(salted, ["mix_source", "salt"]).withColumn("mix_block", F.pmod("place", F.col("blocks")))
     sums = cut(placed.groupBy("mix_source", "mix_block").agg(F.sum("size").alias("t"), F.first("epochs").alias("epochs"), F.first("part").alias("part")))
     shuffled = lambda epoch, *of: F.xxhash64(F.lit(seed + 1), epoch, *of)
     run = Window.partitionBy("mix_source").orderBy(shuffled("epochs", "mix_source", "mix_block"), "mix_block")
@@ -140,7 +143,7 @@ def mix(docs: DataFrame, repeat_limit: float | None = REPEAT_LIMIT, target_entro
     blocks = sums.select("mix_source", "mix_block", (F.col("part") - before).alias("room"), "t")
     edge = blocks.where("0 < room and room < t").select("mix_source", F.col("mix_block").alias("edge_block"), F.col("room").alias("edge_room"))
     key = shuffled("epochs", "place")
-    cutting = placed.select("mix_source", "mix_block", key.alias("k"), "size").join(edge, "mix_source").where("mix_block = edge_block")
+    cutting = placed.select("mix_source", "mix_block", key.alias("k"), "size").join(edge.withColumnRenamed("edge_block", "mix_block"), ["mix_source", "mix_block"])
     upto = F.sum("size").over(Window.partitionBy("mix_source").orderBy("k"))  # rows of one key together
     last = cutting.withColumn("upto", upto).groupBy("mix_source").agg(F.max(F.when(F.col("upto") <= F.col("edge_room"), F.col("k"))).alias("last_key"))
     whole = blocks.where("room >= t").select("mix_source", "mix_block", F.lit(True).alias("whole"))
