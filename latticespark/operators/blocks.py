@@ -27,6 +27,7 @@ from latticespark.runtime import cut
 PRESETS = {"8x16": (16, 8), "2x4x16": (16, 4, 2), "16x32": (32, 16), "4x4x32": (32, 4, 4), "whole": None}
 SPIN = 0x1
 ONE_TASK_PAIRS = 1 << 21
+BROADCAST_BYTES = 1 << 26
 
 
 @dataclass(frozen=True)
@@ -134,8 +135,12 @@ def _high_face(x: np.ndarray, box: tuple[int, ...], axis: int) -> np.ndarray:
 
 
 def with_halo(blocks: DataFrame, layout: Layout) -> DataFrame:
-    """``blocks`` with ``halo``: for every axis the first layer of the +1 neighbour. Faces alone are shuffled to their neighbours."""
+    """``blocks`` with face_1, ...: for every axis the first layer of the +1 neighbour. Faces alone go to their neighbours.
+
+    All faces of a lattice take a number of bytes that is known beforehand; up to BROADCAST_BYTES they are broadcast, so that blocks stay where they are.
+    """
     d = len(layout.shape)
+    face_bytes = sum(layout.spec.sites // b for b in layout.shape)
 
     def cut_faces(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in parts:
@@ -152,7 +157,7 @@ def with_halo(blocks: DataFrame, layout: Layout) -> DataFrame:
 
     faces = blocks.select("block_id", "cells").mapInArrow(cut_faces, "block_id long, axis int, face binary")
     halo = faces.groupBy("block_id").agg(*[F.max(F.when(F.col("axis") == a, F.col("face"))).alias(f"face_{a}") for a in range(1, d + 1)])
-    return blocks.join(halo, "block_id")
+    return blocks.join(F.broadcast(halo) if face_bytes <= BROADCAST_BYTES else halo, "block_id")
 
 
 def md5_draw(seed: int, sweep: int, purpose: str, site: np.ndarray, axis: int) -> np.ndarray:
@@ -297,10 +302,11 @@ def border_pairs(labelled: DataFrame, layout: Layout) -> DataFrame:
     return met.repartition("border").sortWithinPartitions("border").mapInArrow(meet, "hi long, lo long").distinct()
 
 
-def renamed(labelled: DataFrame, roots: DataFrame, layout: Layout, seed: int | None = None, sweep: int = 0, rng: str = "counter", keep_labels: bool = True) -> DataFrame:
+def renamed(labelled: DataFrame, roots: DataFrame, layout: Layout, seed: int | None = None, sweep: int = 0, rng: str = "counter", keep_labels: bool = True, few: bool = False) -> DataFrame:
     """(block_id, cells, labels) with the border labels of ``roots`` (id, component) renamed; with ``seed``, clusters are flipped and bonds reset.
 
-    A label is a site id, so the block that holds it is arithmetic: renamed labels travel to their block as one packed row.
+    A label is a site id, so the block that holds it is arithmetic: renamed labels travel to their block as one packed row. Where they are known
+    to be ``few`` (two labels a pair, 16 bytes each) they are broadcast, so that blocks stay where they are.
     """
     spec = layout.spec
     packed = roots.where("id <> component").select(spec.block(layout.shape, "id").cast("long").alias("block_id"), "id", "component").groupBy("block_id").agg(F.collect_list(F.struct("id", "component")).alias("names"))
@@ -326,12 +332,12 @@ def renamed(labelled: DataFrame, roots: DataFrame, layout: Layout, seed: int | N
                 out = [pa.array([block], pa.int64()), pa.array([word.tobytes()], pa.binary())] + ([pa.array([label.tobytes()], pa.binary())] if keep_labels else [])
                 yield pa.RecordBatch.from_arrays(out, ["block_id", "cells", "labels"][: len(out)])
 
-    return labelled.select("block_id", "cells", "labels").join(packed, "block_id", "left").mapInArrow(run, columns)
+    return labelled.select("block_id", "cells", "labels").join(F.broadcast(packed) if few else packed, "block_id", "left").mapInArrow(run, columns)
 
 
-def border_roots(pairs: DataFrame) -> DataFrame:
+def border_roots(pairs: DataFrame, few: bool) -> DataFrame:
     """(id, component) of the border pairs: one task's hooking while they are few, the alternating contraction beyond; both give the same rows."""
-    if pairs.count() > ONE_TASK_PAIRS:
+    if not few:
         return components(pairs, "hi", "lo")
 
     def run(part: pa.Table) -> pa.Table:
@@ -346,8 +352,9 @@ def border_roots(pairs: DataFrame) -> DataFrame:
 def sweep_blocks(blocks: DataFrame, layout: Layout, threshold: int, seed: int = 7, sweep: int = 0, rng: str = "counter", order: str = "hooks", keep_labels: bool = False, flip: bool = True, aligned: bool = True, compress: bool = False) -> DataFrame:
     """One multi-cluster sweep in block form: fused bonds and labels, border reduction, then renaming and flip; ``flip=False`` only labels."""
     labelled = cut(label_blocks(with_halo(blocks, layout), layout, threshold, seed, sweep, rng, order, compress, aligned=aligned))
-    roots = border_roots(cut(border_pairs(labelled, layout)))
-    return renamed(labelled, roots, layout, seed if flip else None, sweep, rng, keep_labels)
+    pairs = cut(border_pairs(labelled, layout))
+    few = pairs.count() <= ONE_TASK_PAIRS
+    return renamed(labelled, border_roots(pairs, few), layout, seed if flip else None, sweep, rng, keep_labels, few)
 
 
 def block_labels_to_sites(labelled: DataFrame, layout: Layout) -> DataFrame:
