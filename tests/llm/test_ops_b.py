@@ -12,6 +12,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from latticespark.llm import op3_edit_counts, op4_balltree, op5_passages, op6_bpe, op8_toxicity, op10_chat
+from latticespark.llm.shingles import words_of
 
 SF = "/root/testdata/sf0.001"
 find = regex.compile(P.PATTERN).findall
@@ -93,7 +94,7 @@ def test_repeats_equal_brute_force(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet").toPandas()
     by = {}
     for i, t in zip(docs.doc_id, docs.text):
-        w = op5_passages.words_of(t)
+        w = words_of(t)
         for j in range(len(w) - 49):
             by.setdefault(tuple(w[j : j + 50]), set()).add(i)
     want = {i for s in by.values() if len(s) > 1 for i in s}
