@@ -74,3 +74,23 @@ def test_stream_windows_and_merged_labels(spark, tmp_path):
     for one in e:
         known = merge_labels(known, spark.createDataFrame([one], "a long, b long"), "a", "b")
     assert sorted(map(tuple, known.collect())) == sorted(map(tuple, components(spark.createDataFrame(e, "a long, b long"), "a", "b").collect()))
+
+
+@pytest.mark.parametrize("extents", [(5, 3, 3), (4, 3, 2), (7, 1), (6, 4)])
+def test_local_sweep_on_any_extents(spark, extents):
+    """Site by site: no site meets a neighbour of its own colour, and each phase equals accept-or-reject one by one."""
+    spec, beta = lattice.LatticeSpec(extents), 0.2
+    of, n = updates.colours(spec)
+    rows = spark.range(spec.sites).withColumnRenamed("id", "site_id")
+    rows = rows.select("site_id", of.alias("of"), lattice.u32(7, 0, "start", rows.site_id, 0).alias("start"), *[lattice.u32(7, 0, "local", rows.site_id, c).alias(f"d{c}") for c in range(n)]).orderBy("site_id").collect()
+    near = [[i + d for a, e in enumerate(extents, 1) for x in [i // spec.stride(a) % e] for d in ((spec.stride(a) if x < e - 1 else -(e - 1) * spec.stride(a)), (-spec.stride(a) if x else (e - 1) * spec.stride(a)))] for i in range(spec.sites)]
+    assert all(rows[i].of != rows[j].of for i in range(spec.sites) for j in near[i] if i != j)
+    spin = [1 if r.start % 3 else -1 for r in rows]
+    sites = spark.createDataFrame(list(enumerate(spin)), "site_id long, spin int")
+    limits = updates.acceptance(beta, len(extents))
+    for c in range(n):
+        for i in range(spec.sites):
+            change = 2 * spin[i] * sum(spin[j] for j in near[i] if j != i)
+            if rows[i].of == c and (change <= 0 or rows[i][f"d{c}"] < limits[change]):
+                spin[i] = -spin[i]
+    assert dict(map(tuple, updates.local_sweep(sites, spec, beta).collect())) == dict(enumerate(spin))
