@@ -94,3 +94,23 @@ def test_local_sweep_on_any_extents(spark, extents):
             if rows[i].of == c and (change <= 0 or rows[i][f"d{c}"] < limits[change]):
                 spin[i] = -spin[i]
     assert dict(map(tuple, updates.local_sweep(sites, spec, beta).collect())) == dict(enumerate(spin))
+
+
+def test_block_spins_take_every_row(spark):
+    """Each row counts for one place of each size; places without rows are up. A chain starts from what it is given."""
+    n = 1003
+    spin = [1 if (i * i + i // 7) % 5 < 2 else -1 for i in range(n)]
+    sites = spark.createDataFrame(list(enumerate(spin)), "site_id long, spin int")
+    got = {tuple(r)[:3]: r.spin for r in updates.block_spins(sites, [9, 4, 256, 9], 8).collect()}
+    want = {(s, p // s, p % s): -1 if sum(spin[p :: s * 8]) < 0 else 1 for s in (4, 9, 256) for p in range(8 * s)}
+    assert got == want
+    series = updates.replica_series(spark, [("a", (2, 2), 50.0, "local")], 1, 0, 8, starts=updates.block_spins(sites, [4], 8))
+    plain = {r: updates.chain(lattice.LatticeSpec((2, 2)), 50.0, 1, 0, "local", 7, r, start=np.array([want[4, r, i] for i in range(4)]))[0] for r in range(8)}
+    assert {r.replica: r.energy for r in series.collect()} == plain
+
+
+def test_accuracy_starts_from_the_events(spark):
+    value = [r[0] for r in duckdb.sql(f"select value from '{SF}/events.parquet' order by event_id").fetchall()]
+    sums = {n: [sum(1 if v >= 35 else -1 for v in value[p :: 8 * n * n]) for p in range(8 * n * n)] for n in (4, 8, 16)}
+    got = {r.run: r.m_start for r in measures.accuracy(spark, SF).collect()}
+    assert got == {f"{m}_{n}": pytest.approx(sum(-1 if x < 0 else 1 for x in s) / len(s)) for n, s in sums.items() for m in ("multi_cluster", "single_cluster", "local")}
