@@ -121,3 +121,10 @@ def test_cost_measures():
     assert costs.timed_row("w", "m", 1000, 4, 0.001)[5:] == (1000.0, 0.001)
     assert costs.wall(lambda: time.sleep(0.01)) >= 0.01
     assert costs.serial_kernel_seconds((64, 64), 2515933592) > 0
+
+
+def test_accuracy_3d_starts_from_the_events(spark):
+    values = [r[0] for r in duckdb.sql(f"select value from '{SF}/events.parquet' order by event_id").fetchall()]
+    sums = {n: [sum(1 if v >= 35 else -1 for v in values[p :: 8 * n**3]) for p in range(8 * n**3)] for n in (4, 6, 8)}
+    got = {r.extent: r.m_start for r in costs.accuracy_3d(spark, SF).collect()}
+    assert got == {n: pytest.approx(sum(-1 if x < 0 else 1 for x in s) / len(s), abs=1e-5) for n, s in sums.items()}
