@@ -128,3 +128,13 @@ def test_accuracy_3d_starts_from_the_events(spark):
     sums = {n: [sum(1 if v >= 35 else -1 for v in values[p :: 8 * n**3]) for p in range(8 * n**3)] for n in (4, 6, 8)}
     got = {r.extent: r.m_start for r in costs.accuracy_3d(spark, SF).collect()}
     assert got == {n: pytest.approx(sum(-1 if x < 0 else 1 for x in s) / len(s), abs=1e-5) for n, s in sums.items()}
+
+
+def test_agreement_of_odd_events(spark, tmp_path):
+    """A type that holds all rows agrees to the last digit, one of a single row or of nulls has no error bar or no row."""
+    for name, rows in (("one", [("a", 1.0), ("a", 3.0)]), ("odd", [("a", 1.0), ("a", 2.0), ("b", 9.0), ("c", None), (None, 4.0)])):
+        spark.createDataFrame(rows, "event_type string, value double").coalesce(1).write.parquet(f"{tmp_path}/{name}/events.parquet")
+        con = duckdb.connect()
+        con.sql(f"create view events as select * from '{tmp_path}/{name}/events.parquet/*.parquet'")
+        got = catalog.agreement_table(spark, f"{tmp_path}/{name}").collect()
+        assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, con.sql(catalog.SQL["agreement_table"]).fetchall())) and len(got) == len({t for t, v in rows if v is not None})
