@@ -138,3 +138,9 @@ def test_agreement_of_odd_events(spark, tmp_path):
         con.sql(f"create view events as select * from '{tmp_path}/{name}/events.parquet/*.parquet'")
         got = catalog.agreement_table(spark, f"{tmp_path}/{name}").collect()
         assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, con.sql(catalog.SQL["agreement_table"]).fetchall())) and len(got) == len({t for t, v in rows if v is not None})
+
+
+def test_bytes_of_the_packed_events(spark):
+    got = {r.form: r for r in costs.bytes_per_site(spark, SF).where("memory_gb = 8").collect()}
+    assert {k: (r.n_bytes, r.table_sites, r.table_bytes) for k, r in got.items()} == {"at rest": (1, 1000, 1000), "32-bit labels": (5, 1000, 5000), "64-bit labels": (9, 1000, 9000)}
+    assert got["at rest"].square_extent == 89442
