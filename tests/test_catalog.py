@@ -144,3 +144,12 @@ def test_bytes_of_the_packed_events(spark):
     got = {r.form: r for r in costs.bytes_per_site(spark, SF).where("memory_gb = 8").collect()}
     assert {k: (r.n_bytes, r.table_sites, r.table_bytes) for k, r in got.items()} == {"at rest": (1, 1000, 1000), "32-bit labels": (5, 1000, 5000), "64-bit labels": (9, 1000, 9000)}
     assert got["at rest"].square_extent == 89442
+
+
+def test_data_source_on_any_number_of_events(spark, tmp_path):
+    """Every event has its site of the source, also where the extents are not among the listed ones."""
+    spark.range(1021).selectExpr("id AS event_id", "CAST(id % 71 AS double) AS value").write.parquet(f"{tmp_path}/events.parquet")
+    con = duckdb.connect()
+    con.sql(f"create view events as select * from '{tmp_path}/events.parquet/*.parquet'")
+    got = catalog.source_lattice(spark, str(tmp_path)).collect()
+    assert sorted(map(tuple, got)) == sorted(con.sql(catalog.SQL["datasource_lattice"]).fetchall()) and len(got) == 1021
