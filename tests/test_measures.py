@@ -114,3 +114,12 @@ def test_accuracy_starts_from_the_events(spark):
     sums = {n: [sum(1 if v >= 35 else -1 for v in value[p :: 8 * n * n]) for p in range(8 * n * n)] for n in (4, 8, 16)}
     got = {r.run: r.m_start for r in measures.accuracy(spark, SF).collect()}
     assert got == {f"{m}_{n}": pytest.approx(sum(-1 if x < 0 else 1 for x in s) / len(s)) for n, s in sums.items() for m in ("multi_cluster", "single_cluster", "local")}
+
+
+@pytest.mark.parametrize("query, sites", [("enumerate_4x4", 16), ("enumerate_2x2x2", 8), ("enumerate_3x3", 9)])
+def test_enumeration_counts_all_events(spark, query, sites):
+    rows = measures.QUERIES[query](spark, SF).collect()
+    assert sum(r.n_states for r in rows) == 2**sites and sum(r.n_seen for r in rows) == 1000 // sites
+    con = duckdb.connect()
+    con.sql(f"create view events as select * from '{SF}/events.parquet'")
+    assert sorted(map(tuple, rows)) == sorted(con.sql(measures.SQL[query]).fetchall())
