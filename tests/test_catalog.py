@@ -153,3 +153,9 @@ def test_data_source_on_any_number_of_events(spark, tmp_path):
     con.sql(f"create view events as select * from '{tmp_path}/events.parquet/*.parquet'")
     got = catalog.source_lattice(spark, str(tmp_path)).collect()
     assert sorted(map(tuple, got)) == sorted(con.sql(catalog.SQL["datasource_lattice"]).fetchall()) and len(got) == 1021
+
+
+def test_small_tori_beside_all_events(spark):
+    got = {r.extent: r for r in catalog.exact_torus_small(spark, SF).collect()}
+    assert {n: r.n_seen for n, r in got.items()} == {3: 1000 // 9, 4: 1000 // 16}
+    assert all(-2 <= r.seen_energy <= 2 for r in got.values())
