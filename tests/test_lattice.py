@@ -7,6 +7,7 @@ import pytest
 from latticespark.operators import clusters, lattice
 from latticespark.operators.components import components
 from latticespark.plans import catalog, workloads  # noqa: F401  (the catalogue adds to the same tables)
+from latticespark.sources import fixtures
 
 SF = "/root/testdata/sf0.01"
 # Fixed values of FIXTURES.md: sites, sum of spins, clusters, largest, sum of labels, flipped, sum of spins and energy after the sweep.
@@ -82,3 +83,28 @@ def test_all_part_supplier_edges(spark):
     got = {r.id: r.component for r in workloads.QUERIES["components_part_supplier"](spark, sf).collect()}
     assert got == {x: top(x) for x in root}
     assert len(got) > len(workloads.QUERIES["components_lineitem"](spark, sf).collect())
+
+
+def _copied_spins(folder, name):
+    """Write a table three times with shifted keys, so that its row count is not a listed one; its spins by coordinates (slowest axis first) and its extents."""
+    f = fixtures.FIXTURES[name]
+    src, to = f"{SF.replace('0.01', '0.001')}/{f.table}.parquet", f"{folder}/{f.table}.parquet"
+    con = duckdb.connect()
+    rows = con.execute(f"select count(*) from '{src}'").fetchall()[0][0]
+    con.execute(f"copy (select t.* replace ({f.key} + k * {rows} as {f.key}) from '{src}' t, range(3) r(k)) to '{to}'")
+    value = "[x > 0 for x in embedding]" if name == "embeddings_2d" else f"[{f.up}]"
+    up = np.concatenate([r[0] for r in con.execute(f"select {value} from '{to}' order by {f.key}").fetchall()])
+    extents = fixtures.spec_of(name, len(up)).extents
+    assert len(up) not in f.extents and np.prod(extents) == len(up) and min(extents) > 1
+    return np.where(up, 1, -1).reshape(extents[::-1]), extents
+
+
+@pytest.mark.parametrize("name", ["customer_3d", "embeddings_2d", "events_2d", "events_3d", "orders_2d", "part_3d"])
+def test_alignment_at_an_unlisted_count(spark, tmp_path, name):
+    """Each axis has one pair a site, wrapped, where the SQL twin has no extents."""
+    s, extents = _copied_spins(tmp_path, name)
+    want = {a: (s.size, int((s == np.roll(s, -1, len(extents) - a)).sum())) for a in range(1, len(extents) + 1)}
+    got = workloads.QUERIES[f"alignment_{name}"](spark, str(tmp_path)).collect()
+    assert {r.axis: (r.n_pairs, r.aligned) for r in got} == want and len(got) == len(want)
+    if name == "events_2d":
+        assert tuple(catalog.alignment_fraction(spark, str(tmp_path)).first()) == (sum(n for _, n in want.values()), 2 * s.size)
