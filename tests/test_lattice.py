@@ -1,5 +1,7 @@
 """Golden rows, SQL twins and label methods of the lattice operators."""
 
+import hashlib
+
 import duckdb
 import numpy as np
 import pytest
@@ -108,3 +110,27 @@ def test_alignment_at_an_unlisted_count(spark, tmp_path, name):
     assert {r.axis: (r.n_pairs, r.aligned) for r in got} == want and len(got) == len(want)
     if name == "events_2d":
         assert tuple(catalog.alignment_fraction(spark, str(tmp_path)).first()) == (sum(n for _, n in want.values()), 2 * s.size)
+
+
+@pytest.mark.parametrize("query, name, shape", [("block_labels_16x32_compress", "events_2d", (32, 16)), ("block_labels_2x4x16", "events_3d", (16, 4, 2)), ("block_labels_4x4x32", "events_3d", (32, 4, 4))])
+def test_block_labels_at_an_unlisted_count(spark, tmp_path, query, name, shape):
+    """Union-find over the bonds inside the blocks gives the labels where the SQL twin has no extents."""
+    s, extents = _copied_spins(tmp_path, name)
+    d, ids = len(extents), np.arange(s.size).reshape(s.shape)
+    places = [np.indices(s.shape)[d - 1 - a] // shape[a] for a in range(d)]
+    block = np.ravel_multi_index(places[::-1], [-(-n // b) for n, b in zip(extents, shape)][::-1]).ravel()
+    up = list(range(s.size))
+
+    def top(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for a in range(1, d + 1):
+        for i, j, same in zip(ids.ravel().tolist(), np.roll(ids, -1, d - a).ravel().tolist(), (s == np.roll(s, -1, d - a)).ravel()):
+            if same and block[i] == block[j] and int(hashlib.md5(f"7:0:bond:{i}:{a}".encode()).hexdigest()[:8], 16) < fixtures.FIXTURES[name].threshold:
+                x, y = top(i), top(j)
+                up[max(x, y)] = min(x, y)
+    got = workloads.QUERIES[query](spark, str(tmp_path)).collect()
+    assert sorted((r.site_id, r.block_id, r.label) for r in got) == [(i, int(block[i]), top(i)) for i in range(s.size)]
+    assert any(r.site_id != r.label for r in got)
