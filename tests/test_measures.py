@@ -7,6 +7,7 @@ import pytest
 from latticespark.operators import lattice, references, statistics, updates
 from latticespark.operators.components import components
 from latticespark.plans import measures
+from latticespark.sources.fixtures import load
 from latticespark.streaming.series import merge_labels, windowed
 
 SF = "/root/testdata/sf0.001"
@@ -116,6 +117,41 @@ def test_accuracy_starts_from_the_events(spark):
     assert got == {f"{m}_{n}": pytest.approx(sum(-1 if x < 0 else 1 for x in s) / len(s)) for n, s in sums.items() for m in ("multi_cluster", "single_cluster", "local")}
 
 
+def test_accuracy_table_is_whole(spark):
+    """All extents up to 64, each with its distance from the exact values, digits, integrated times and the errors that follow from them."""
+    methods = ("multi_cluster", "single_cluster", "local")
+    rows = {r.run: r for r in measures.QUERIES["accuracy_table"](spark, SF).collect()}
+    assert set(rows) == {f"{m}_{n}" for n in (4, 8, 16, 32, 64) for m in methods}
+    for r in rows.values():
+        assert (r.e_diff, r.cv_diff) == (r.energy - r.e_exact, r.cv - r.cv_exact)
+        assert (r.e_digits, r.cv_digits) == tuple(int(np.floor(-np.log10(abs(x)))) for x in (r.e_diff, r.cv_diff))
+        assert abs(r.e_diff) < 4 * r.e_err_tau and abs(r.cv_diff) < 4 * r.cv_err_tau
+    tau = {m: [rows[f"{m}_{n}"].e_tau for n in (16, 32, 64)] for m in methods}
+    assert tau["local"] == sorted(tau["local"]) and tau["local"][2] > 4 * max(tau["multi_cluster"])
+
+
+def test_accuracy_takes_all_measurements(spark):
+    """The specific heat is that of all replicas' measurements together, not the mean of what each one has inside."""
+    runs = [("local_4", (4, 4), lattice.CRITICAL_2D, "local")]
+    starts = updates.block_spins(load(spark, SF, "events_2d")[0], [16], 8)
+    energy = updates.replica_series(spark, runs, {"local_4": 1500}, {"local_4": 200}, 8, starts=starts).toPandas().energy
+    r = measures.accuracy(spark, SF, (4,)).where("run = 'local_4'").first()
+    assert (r.energy, r.cv) == (pytest.approx(energy.mean() / 16), pytest.approx(energy.var(ddof=0) * lattice.CRITICAL_2D**2 / 16, rel=1e-9))
+
+
+def test_replica_errors_of_known_processes(spark):
+    """Replicas of a process with correlation 0.5 have time 1.5, its squares 5 / 6; constant ones no error, those of one measurement none that is known."""
+    rng, x = np.random.default_rng(3), np.zeros((8, 4001))
+    for i in range(4000):
+        x[:, i + 1] = 0.5 * x[:, i] + rng.normal(size=8)
+    known = [("ar", r, i, int(v)) for r in range(8) for i, v in enumerate((1000 * x[r]).tolist())]
+    series = spark.createDataFrame(known + [("flat", r, i, 5) for r in (0, 1) for i in range(9)] + [("short", r, 0, r) for r in (0, 1)], "run string, replica int, sweep long, energy long")
+    got = {r.run: r[1:] for r in statistics.replica_errors(series.repartition(5)).collect()}
+    assert got["ar"][0] == pytest.approx(1.5, abs=0.1) and got["ar"][2] == pytest.approx(5 / 6, abs=0.1)
+    assert got["ar"][1] == pytest.approx(1000 * (3 * 4 / 3 / 32008) ** 0.5, rel=0.05)
+    assert got["flat"] == (0.5, 0.0, 0.5, 0.0) and got["short"][:2] == (None, None)
+
+
 @pytest.mark.parametrize("query, sites", [("enumerate_4x4", 16), ("enumerate_2x2x2", 8), ("enumerate_3x3", 9)])
 def test_enumeration_counts_all_events(spark, query, sites):
     rows = measures.QUERIES[query](spark, SF).collect()
